@@ -8,6 +8,7 @@ slots of the article region. Tasks infer partial wrappers, and wrappers are merg
 
 from __future__ import annotations
 
+import functools
 import html as entities
 import json
 import re
@@ -33,8 +34,7 @@ CONTENT_WORDS = frozenset("content article post entry story main maincontent".sp
 REGIONS = "AMCO"  # article, main, a content class, other
 TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*>?|<(/?)([a-zA-Z][^\s/>]*)((?:\"[^\"]*\"|'[^']*'|[^>\"'])*)>?|[^<]+|<", re.S)
 MARKS = re.compile(r"""\b(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+))""", re.I)
-GROUP, BODY = "+", "\x1f"
-LONGEST = 16
+GROUP, JOINTS, LONGEST = "+", "\x1f\x1e", 16  # a group's label is + and its nesting, then its body joined by that level's joint
 #: Wrapper tables up to so many rows and bytes go to the tasks whole; larger ones are joined by host.
 BROADCAST_ROWS, BROADCAST_BYTES = 20_000, 32_000_000
 
@@ -103,28 +103,60 @@ def _region(name: str, attributes: str, outer: str) -> str:
     return min(outer, "C", key=REGIONS.index) if marks & CONTENT_WORDS and name not in ("body", "html") else outer
 
 
+def group_of(body: list[str]) -> str | None:
+    """The label of a repeated body; groups hold groups, but no deeper."""
+    level = 1 + max((int(x[1]) for x in body if x[0] == GROUP), default=0)
+    return None if level > len(JOINTS) else f"{GROUP}{level}{JOINTS[level - 1].join(body)}"
+
+
+def body_of(group: str) -> list[str]:
+    return group[2:].split(JOINTS[int(group[1]) - 1])
+
+
 def fold(labels: list[str], known: frozenset[str] = frozenset()) -> list[tuple[str, int, int]]:
     """(label, first, end) of tokens, with runs that repeat, or are a known group's body, as one group."""
-    out: list[tuple[str, int, int]] = []
+    bodies = {g: body_of(g) for g in known}
+    ending: dict[str, list[tuple[list[str], str]]] = {}
+    for group, body in sorted(bodies.items(), key=lambda x: len(x[1])):
+        ending.setdefault(body[-1], []).append((body, group))
+    names: list[str] = []
+    spans: list[tuple[int, int]] = []
+
+    def close(n: int, group: str, end: int) -> None:
+        spans[-n:] = [(spans[-n][0], end)]
+        names[-n:] = [group]
+
+    def once(end: int) -> bool:
+        last, size = names[-1], len(names)
+        for n in range(1, min(LONGEST, size - 1) + 1):
+            other = names[-n - 1]
+            if other[0] == GROUP:
+                body = bodies.get(other) or bodies.setdefault(other, body_of(other))
+                if body == names[-n:] or n == 1 and body[-1] == last and last[0] == GROUP:
+                    close(n + 1, other, end)  # one more turn, or more of the last turn's own group
+                    return True
+            if other == last and size >= 2 * n and names[-n:] == names[-2 * n : -n] and (group := group_of(names[-n:])):
+                close(2 * n, group, end)
+                return True
+        for body, group in ending.get(last, ()):
+            if names[-len(body) :] == body:
+                close(len(body), group, end)
+                return True
+        return False
+
     for i, label in enumerate(labels):
-        out.append((label, i, i + 1))
-        changed = True
-        while changed:
-            changed = False
-            for n in range(1, min(LONGEST, len(out)) + 1):
-                tail = BODY.join(x[0] for x in out[-n:])
-                group = GROUP + tail
-                if len(out) > n and out[-n - 1][0] == group:
-                    out[-n - 1 :] = [(group, out[-n - 1][1], i + 1)]
-                elif len(out) >= 2 * n and all(out[-n + k][0] == out[-2 * n + k][0] for k in range(n)):
-                    out[-2 * n :] = [(group, out[-2 * n][1], i + 1)]
-                elif group in known:
-                    out[-n:] = [(group, out[-n][1], i + 1)]
-                else:
-                    continue
-                changed = True
-                break
-    return out
+        names.append(label)
+        spans.append((i, i + 1))
+        while once(i + 1):
+            pass
+    return [(x, a, b) for x, (a, b) in zip(names, spans, strict=True)]
+
+
+@functools.lru_cache(maxsize=4_000)
+def folded(labels: tuple[str, ...], known: frozenset[str]) -> tuple[tuple[str, ...], tuple[tuple[int, int], ...]]:
+    """:func:`fold` of pages that share their tokens, once."""
+    rows = fold(list(labels), known)
+    return tuple(r[0] for r in rows), tuple((a, b) for _, a, b in rows)
 
 
 class Wrapper:
@@ -132,16 +164,18 @@ class Wrapper:
 
     def __init__(self, items: list[list] | None = None, pages: int = 0):
         self.items, self.pages = items or [], pages
-        self.cache: dict[tuple[str, ...], list] = {}
+        self._describe()
 
-    @property
-    def groups(self) -> frozenset[str]:
-        return frozenset(x[0] for x in self.items if x[0].startswith(GROUP))
+    def _describe(self) -> None:
+        self.labels = tuple(x[0] for x in self.items)
+        self.groups = frozenset(x for x in self.labels if x[0] == GROUP)
+        self.cache: dict[tuple[str, ...], list] = {}
 
     def merge(self, other: Wrapper) -> None:
         """Align with another wrapper: what one lacks becomes optional, texts that differ become slots."""
         if not self.pages or not other.pages:
             self.items, self.pages = self.items or other.items, self.pages + other.pages
+            self._describe()
             return
         known = self.groups | other.groups
         mine, theirs = ([self._folded(w.items, known) for w in (self, other)])
@@ -155,7 +189,8 @@ class Wrapper:
                     items += [[a[0], a[1] or b[1], a[2] if a[2] == b[2] else None] for a, b in zip(mine[a0:a1], theirs[b0:b1], strict=True)]
                 else:
                     items += [[x[0], True, x[2]] for x in mine[a0:a1] + theirs[b0:b1]]
-        self.items, self.pages, self.cache = items, self.pages + other.pages, {}
+        self.items, self.pages = items, self.pages + other.pages
+        self._describe()
 
     @staticmethod
     def _folded(items: list[list], known: frozenset[str]) -> list[list]:
@@ -163,19 +198,24 @@ class Wrapper:
         return [items[a] if b - a == 1 and label == items[a][0] else [label, all(x[1] for x in items[a:b]), None] for label, a, b in rows]
 
     def add(self, labels: list[str], texts: list[str]) -> None:
-        known = self.groups
-        rows = fold(labels, known)
-        self.merge(Wrapper([[label, False, (texts[a].strip()[:200] if label[0] == "#" else "") if label[0] != GROUP else None] for label, a, _ in rows], 1))
+        names, spans = folded(tuple(labels), self.groups)
+        if self.pages and names == self.labels:
+            for item, (at, _) in zip(self.items, spans, strict=True):
+                if item[2] and item[2] != texts[at].strip()[:200]:
+                    item[2] = None
+            self.pages += 1
+            return
+        self.merge(Wrapper([[x, False, None if x[0] == GROUP else texts[at].strip()[:200]] for x, (at, _) in zip(names, spans, strict=True)], 1))
 
     def place(self, labels: list[str]) -> list[int]:
         """For each token the item it falls on, or -1."""
         key = tuple(labels)
         if key not in self.cache:
-            rows, at = fold(labels, self.groups), [-1] * len(labels)
-            ours, theirs = [x[0] for x in self.items], [x[0] for x in rows]
-            for i, j, n in SequenceMatcher(None, ours, theirs, autojunk=False).get_matching_blocks():
+            (names, spans), at = folded(key, self.groups), [-1] * len(labels)
+            blocks = [(0, 0, len(names))] if names == self.labels else SequenceMatcher(None, self.labels, names, autojunk=False).get_matching_blocks()
+            for i, j, n in blocks:
                 for k in range(n):
-                    for t in range(rows[j + k][1], rows[j + k][2]):
+                    for t in range(*spans[j + k]):
                         at[t] = i + k
             if len(self.cache) > 500:
                 self.cache.clear()
@@ -193,7 +233,7 @@ class Wrapper:
 
 def pattern(wrapper: Wrapper) -> str:
     """The wrapper as a regular expression over tokens, for people."""
-    show = lambda label: f"( {' '.join(label[1:].split(BODY))} )+" if label.startswith(GROUP) else label
+    show = lambda label: f"( {' '.join(map(show, body_of(label)))} )+" if label[0] == GROUP else label
     return " ".join(f"( {show(x[0])} )?" if x[1] else show(x[0]) for x in wrapper.items)
 
 
