@@ -37,8 +37,8 @@ def mean(p: Pdf) -> float:
 
 
 def sd(p: Pdf) -> float:
-    x = np.arange(p[0], p[0] + len(p[1]))
-    return float(np.sqrt(max(0.0, (p[1] * x * x).sum() - mean(p) ** 2)))
+    x = np.arange(len(p[1]))
+    return float(np.sqrt((p[1] * (x - (x * p[1]).sum()) ** 2).sum()))
 
 
 def interval(p: Pdf, level: float = LEVEL, method: str = "equal") -> tuple[int, int]:
@@ -69,8 +69,8 @@ def regions(p: Pdf) -> list[Pdf]:
 
 
 def elect(p: Pdf) -> Pdf:
-    """The region of most mass; ties, to 9 digits, go to the smaller variance, then to the lower bin."""
-    rank = lambda r: (-round(float(r[1].sum()), DIGITS), round(sd(normalize(r)) ** 2, DIGITS), r[0])
+    """The region of most mass; ties, to 9 digits, go to the smaller variance (6 digits), then to the lower bin."""
+    rank = lambda r: (-round(float(r[1].sum()), DIGITS), round(sd(normalize(r)) ** 2, 6), r[0])
     return min(regions(p), key=rank)
 
 

@@ -2,19 +2,42 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from relmend.scratch import keep
 
 
+#: An edge table up to this many rows (16 bytes each) is solved by union-find in one task, in one job; a larger one by rounds.
+ONE_TASK = 500_000
+
+
+def _union_find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    up: dict[int, int] = {}
+
+    def root(x: int) -> int:
+        while up.setdefault(x, x) != x:
+            up[x] = up[up[x]]
+            x = up[x]
+        return x
+
+    for batch in batches:
+        for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            a, b = root(a), root(b)
+            up[max(a, b)] = min(a, b)
+    yield pa.RecordBatch.from_arrays([pa.array(list(up), pa.int64()), pa.array([root(x) for x in up], pa.int64())], ["node", "component"])
+
+
 def _with_low(edges: DataFrame, low: DataFrame) -> DataFrame:
     """Give each edge its vertex's low mark. The key is rebuilt, so both sides are dealt anew and a hub can be split."""
     key = low.select(F.col("a").bitwiseXOR(F.lit(1)).alias("k"), "m")
     return edges.withColumn("k", F.col("a").bitwiseXOR(F.lit(1))).join(key, "k").drop("k")
 
 
-def components(edges: DataFrame, src: str = "src", dst: str = "dst", max_rounds: int = 64) -> DataFrame:
+def components(edges: DataFrame, src: str = "src", dst: str = "dst", max_rounds: int = 64, one_task: int = ONE_TASK) -> DataFrame:
     """Map every vertex of ``edges`` to the smallest vertex it can reach.
 
     Returns (node, component). Each round replaces a vertex's links by links to its smallest neighbour (large star, then
@@ -22,6 +45,9 @@ def components(edges: DataFrame, src: str = "src", dst: str = "dst", max_rounds:
     keep their vertex; null ends are dropped; an empty table gives an empty result.
     """
     pairs = edges.select(F.col(src).cast("long").alias("a"), F.col(dst).cast("long").alias("b")).where("a is not null and b is not null")
+    pairs = keep(pairs.distinct(), "pairs")
+    if pairs.count() <= one_task:
+        return keep(pairs.coalesce(1).mapInArrow(_union_find, "node long, component long"), "components")
     nodes = keep(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "nodes")
     now = keep(pairs.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "edges")
     before = None
@@ -37,4 +63,4 @@ def components(edges: DataFrame, src: str = "src", dst: str = "dst", max_rounds:
             break
         before = state
     root = now.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("component"))
-    return nodes.join(root, "node", "left").select("node", F.coalesce("component", "node").alias("component"))
+    return keep(nodes.join(root, "node", "left").select("node", F.coalesce("component", "node").alias("component")), "components")
