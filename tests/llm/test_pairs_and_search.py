@@ -61,6 +61,19 @@ def test_near_copies_of_one_text_in_a_chain(docs, words):
     assert got == _components(_sets(rows))
 
 
+def test_crowded_tiles_and_small_blocks_lose_no_link(docs, words, monkeypatch):
+    monkeypatch.setattr(jaccard_join, "CROWD", 3)
+    monkeypatch.setattr(jaccard_join, "TILE", 8)
+    rnd, base, rows = random.Random(11), words(90, 17, 5000), []
+    for i in range(70):
+        w = list(base)
+        for _ in range(rnd.randrange(0, 5)):
+            w[rnd.randrange(90)] = f"z{rnd.randrange(10**6)}"
+        rows.append((i + 1, " ".join(w[: rnd.randrange(60, 91)])))
+    got = {r.doc_id: r.component_id for r in jaccard_join.near_groups(docs(rows)).collect()}
+    assert got == _components(_sets(rows)) and 1 < len(set(got.values())) < 70
+
+
 def test_frequent_shingles_go_last_and_prefixes_still_meet():
     rnd = np.random.default_rng(1)
     for _ in range(200):
