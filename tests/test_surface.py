@@ -39,7 +39,7 @@ def test_every_twin_has_a_query():
 
 def test_plans_push_down_and_stay_native(spark, sf):
     plan = queries.QUERIES["parent_age_hist"](spark, sf)._jdf.queryExecution().toString()
-    assert "CartesianProduct" not in plan and "Python" not in plan and "ReadSchema: struct<event_id:bigint,user_id:bigint,ts:timestamp_ntz>" in plan
+    assert "CartesianProduct" not in plan and "Python" not in plan and "ReadSchema: struct<event_id:bigint,ts:timestamp_ntz>" in plan
     votes = queries.QUERIES["vote_start"](spark, sf)._jdf.queryExecution().toString()
     assert "CartesianProduct" not in votes and "Python" not in votes
 
