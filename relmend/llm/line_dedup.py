@@ -1,8 +1,11 @@
 """Line dedup by pairwise alignment of overlapping documents.
 
-A line that is long enough and that at most half of the documents hold links each document to the nearest earlier one with
-the same line. Linked pairs are aligned by patience diff on line hashes, and common blocks of enough words are deleted from
-the later document. A group of m copies makes m - 1 pairs, never its square: every copy meets the one before it.
+A line that is long enough and that at most half of the documents hold links each document to every earlier one with the
+same line. Linked pairs are aligned by patience diff on line hashes, and common blocks of enough words are deleted from the
+later document. Each document first meets the nearest earlier holders of its lines. A common block holds a smallest run of
+lines with enough words, so only documents that share such a run, of which a line still stands, need meet further. They meet
+as classes: lines that no other document holds never align, so documents that are equal without them align alike, and the
+first of a class stands for all. A group of m copies makes m - 1 pairs, never its square.
 """
 
 from __future__ import annotations
@@ -87,26 +90,122 @@ def _aligned(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(gone, pa.list_(pa.int32()))], ["doc_id", "gone"])
 
 
+def smallest_runs(n_words: list[int], least: int = BLOCK_WORDS) -> set[tuple[int, int]]:
+    """(first, end) of the shortest runs of ``least`` words from each line on, and up to each line: a block of that many words is made of them."""
+    out, first, end, total = set(), 0, 0, 0
+    for first in range(len(n_words)):
+        while end < len(n_words) and total < least:
+            total += n_words[end]
+            end += 1
+        if total < least:
+            break
+        out.add((first, end))
+        total -= n_words[first]
+    first, total = 0, 0
+    for end, n in enumerate(n_words, 1):
+        total += n
+        while total - n_words[first] >= least:
+            total -= n_words[first]
+            first += 1
+        if total >= least:
+            out.add((first, end))
+    return out
+
+
+def signature(lines: list[int], held: set[int]) -> tuple[list[int | None], list[int]]:
+    """``lines`` with each run of lines that are not ``held`` elsewhere as one null, and their positions."""
+    out, at = [], []
+    for i, x in enumerate(lines):
+        if x in held or not out or out[-1] is not None:
+            out.append(x if x in held else None)
+            at.append(i)
+    return out, at
+
+
+def _hash(items: list[int | None]) -> int:
+    return xxhash.xxh3_64_intdigest(b"".join(b"-" if x is None else b"+" + x.to_bytes(8, "little", signed=True) for x in items)) - 2**63
+
+
+OFFERS = "doc_id long, class long, signature array<long>, at array<int>, words array<int>, keys array<long>, open array<boolean>"
+
+
+def _offers(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Signatures and the keys by which documents meet: runs with a linking line; and for runs without one the linking lines."""
+    kinds = [pa.int64(), pa.int64(), pa.list_(pa.int64()), pa.list_(pa.int32()), pa.list_(pa.int32()), pa.list_(pa.int64()), pa.list_(pa.bool_())]
+    for batch in batches:
+        rows = []
+        for doc_id, lines, n_words, held, links, gone in zip(*(batch.column(i).to_pylist() for i in range(6)), strict=True):
+            items, at = signature(lines, set(held))
+            words = [0 if x is None else n_words[i] for x, i in zip(items, at, strict=True)]
+            links, gone, keys, dull = set(links), set(gone or ()), {}, None
+            for first, end in smallest_runs(words):
+                run = items[first:end]
+                if None in run:
+                    continue
+                standing = not gone.issuperset(at[first:end])
+                if links.isdisjoint(run):
+                    dull = dull or standing
+                else:
+                    key = _hash(run)
+                    keys[key] = keys.get(key, False) or standing
+            if dull is not None:
+                keys |= {key: keys.get(key, False) or dull for key in map(_hash, ([x, None] for x in links))}
+            if keys:
+                rows.append((doc_id, _hash(items), items, at, words, list(keys), list(keys.values())))
+        columns = list(zip(*rows, strict=True)) or [()] * len(kinds)
+        yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], [x.split()[0] for x in OFFERS.split(", ")])
+
+
+def _met(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The alignment of an earlier and a later signature, whose nulls stand for different lines."""
+    for batch in batches:
+        gone = []
+        for a, b, n in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), batch.column(4).to_pylist(), strict=True):
+            gone.append(common_blocks(patience(["" if x is None else x for x in a], b), n))
+        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(gone, pa.list_(pa.int32()))], ["class", "first", "gone"])
+
+
+def _further(facts: DataFrame, held: DataFrame, gone: DataFrame) -> DataFrame:
+    """(doc_id, more): lines that fall to earlier documents beyond the nearest ones; ``held`` has (doc_id, line, links) of lines in several documents."""
+    mine = held.groupBy("doc_id").agg(F.collect_list("line").alias("held"), F.collect_list(F.when(F.col("links"), F.col("line"))).alias("links")).where(F.size("links") > 0)
+    states = facts.join(mine, "doc_id").join(gone.select("doc_id", "gone"), "doc_id", "left").select("doc_id", "lines", "n_words", "held", "links", "gone")
+    offers = keep(states.mapInArrow(_offers, OFFERS), "offers")
+    standing = offers.select("doc_id", "class", F.explode(F.arrays_zip("keys", "open")).alias("x")).select("doc_id", "class", "x.keys", "x.open")
+    holders = standing.groupBy("keys", "class").agg(F.min("doc_id").alias("first"), F.max(F.when(F.col("open"), F.col("doc_id"))).alias("last"))
+    wanted = holders.groupBy("keys").agg(F.min("first").alias("low"), F.max("last").alias("high")).where("high > low").select(F.col("keys").bitwiseXOR(F.lit(1)).alias("k"))
+    holders = keep(holders.withColumn("k", F.col("keys").bitwiseXOR(F.lit(1))).join(wanted, "k", "left_semi").select("keys", "class", "first", "last"), "holders")
+    later = holders.where("last is not null").select(F.col("keys").alias("k"), F.col("class").alias("to"), F.col("last").alias("until"))
+    pairs = holders.join(later, (F.col("keys") == F.col("k")) & (F.col("first") < F.col("until"))).select("class", "first", "to").distinct()
+    classes = keep(offers.groupBy("class").agg(F.first("signature").alias("signature"), F.first("words").alias("words")), "classes")
+    both = pairs.join(classes.select("class", F.col("signature").alias("earlier")), "class").select(F.col("to").alias("class"), "first", "earlier").join(classes, "class").select("class", "first", "earlier", "signature", "words")
+    found = both.mapInArrow(_met, "class long, first long, gone array<int>").select("class", "first", F.explode("gone").alias("i"))
+    found = found.groupBy("class", "i").agg(F.min("first").alias("first")).groupBy("class").agg(F.collect_list(F.struct("i", "first")).alias("found"))
+    more = F.transform(F.filter("found", lambda x: x["first"] < F.col("doc_id")), lambda x: F.get("at", x["i"]))
+    return offers.select("doc_id", "class", "at").join(found, "class").select("doc_id", more.alias("more"))
+
+
 def repeated_lines(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """(doc_id, n_lines, n_partners, gone): the positions of the lines to delete, ascending.
 
     The earlier document is the one of the smaller doc_id. Rows without a doc_id, or that repeat one, have no partner
     among themselves; of a repeated doc_id one row is read. Null and empty texts have no lines. Short lines, and lines in
-    more than half of the documents, never link documents, but are deleted as part of an aligned block.
+    more than half of the documents, never link documents, but are deleted as part of an aligned block. ``gone`` holds what
+    any linked earlier document takes; ``n_partners`` counts the nearest holders only.
     """
     facts = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text)).mapInArrow(_facts, "doc_id long, lines array<long>, n_words array<int>")
     facts = keep(facts.dropDuplicates(["doc_id"]), "lines")
     n_docs = facts.count()
-    lines = facts.where("doc_id is not null").select("doc_id", F.explode(F.array_distinct(F.transform(F.filter(F.arrays_zip("lines", "n_words"), lambda x: x["n_words"] >= LINE_WORDS), lambda x: x["lines"]))).alias("line"))
-    shared = lines.groupBy("line").agg(F.count("*").alias("df")).where((F.col("df") > 1) & (F.col("df") <= max(2.0, RARE_SHARE * n_docs))).select(F.col("line").bitwiseXOR(F.lit(1)).alias("k"))
-    rare = lines.withColumn("k", F.col("line").bitwiseXOR(F.lit(1))).join(shared, "k", "left_semi").select("doc_id", "line")
-    linked = latest_before(rare, "line", "doc_id", F.lit(True), F.struct("doc_id"), CELL, "earlier")
+    lines = facts.where("doc_id is not null").select("doc_id", F.explode(F.array_distinct(F.arrays_zip("lines", "n_words"))).alias("x")).select("doc_id", F.col("x.lines").alias("line"), F.col("x.n_words").alias("n"))
+    shared = lines.groupBy("line").agg(F.count("*").alias("df"), F.max("n").alias("n")).where("df > 1").select(F.col("line").bitwiseXOR(F.lit(1)).alias("k"), ((F.col("n") >= LINE_WORDS) & (F.col("df") <= max(2.0, RARE_SHARE * n_docs))).alias("links"))
+    held = keep(lines.withColumn("k", F.col("line").bitwiseXOR(F.lit(1))).join(shared, "k").select("doc_id", "line", "links"), "held")
+    linked = latest_before(held.where("links").select("doc_id", "line"), "line", "doc_id", F.lit(True), F.struct("doc_id"), CELL, "earlier")
     pairs = keep(linked.where("earlier is not null").select("doc_id", F.col("earlier.doc_id").alias("earlier_id")).distinct(), "pairs")
     before = facts.select(F.col("doc_id").alias("earlier_id"), F.col("lines").alias("earlier_lines"))
     both = pairs.join(before, "earlier_id").join(facts, "doc_id").select("doc_id", "earlier_lines", "lines", "n_words")
-    gone = both.mapInArrow(_aligned, "doc_id long, gone array<int>").groupBy("doc_id").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("gone")))).alias("gone"), F.count("*").alias("n_partners"))
-    out = facts.join(gone, "doc_id", "left")
-    return out.select("doc_id", F.size("lines").cast("long").alias("n_lines"), F.coalesce("n_partners", F.lit(0)).cast("long").alias("n_partners"), F.coalesce("gone", F.array().cast("array<int>")).alias("gone"))
+    gone = keep(both.mapInArrow(_aligned, "doc_id long, gone array<int>").groupBy("doc_id").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("gone")))).alias("gone"), F.count("*").alias("n_partners")), "gone")
+    none = F.array().cast("array<int>")
+    out = facts.join(gone, "doc_id", "left").join(_further(facts, held, gone), "doc_id", "left")
+    return out.select("doc_id", F.size("lines").cast("long").alias("n_lines"), F.coalesce("n_partners", F.lit(0)).cast("long").alias("n_partners"), F.array_sort(F.array_union(F.coalesce("gone", none), F.coalesce("more", none))).alias("gone"))
 
 
 def line_dedup(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
