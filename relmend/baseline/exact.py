@@ -57,13 +57,14 @@ def blanket_factors(family: DataFrame, blankets: DataFrame) -> DataFrame:
     return rows.where("v is not null").join(seen, "v").drop("v")
 
 
-def select_blankets(family: DataFrame, blankets: DataFrame, least: int = 5, inner: tuple[int, int] = (1080, 3240), n: int = 100) -> DataFrame:
-    """(blanket_id): those with enough unobserved variables whose observed border lies in the inner range, the first ``n`` by hash."""
+def select_blankets(family: DataFrame, blankets: DataFrame, least: int = 5, inner: tuple[int, int] = (1080, 3240), n: int | None = None) -> DataFrame:
+    """(blanket_id): those with enough unobserved variables whose observed border lies in the inner range: all, or the first ``n`` by hash."""
     sizes = blankets.groupBy("blanket_id").agg(F.count("*").alias("size")).where(F.col("size") >= least)
     observed = F.filter(F.array("born", "died", "P1_born", "P2_born"), lambda x: x.isNotNull())
     border = blanket_factors(family, blankets).select("blanket_id", F.forall(observed, lambda x: x.between(*inner)).alias("fine"))
     fine = border.groupBy("blanket_id").agg(F.min(F.col("fine").cast("int")).alias("fine")).where("fine = 1")
-    return sizes.join(fine, "blanket_id").orderBy(F.xxhash64("blanket_id"), "blanket_id").limit(n).select("blanket_id")
+    out = sizes.join(fine, "blanket_id").select("blanket_id")
+    return out if n is None else out.orderBy(F.xxhash64("blanket_id"), "blanket_id").limit(n)
 
 
 def multiply(factors: list[Factor]) -> Factor:

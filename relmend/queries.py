@@ -180,8 +180,8 @@ def _blankets(spark: SparkSession, folder: str):
     return a, entity, truth, family, keep(exact.markov_blankets(family), "blankets")
 
 
-def _chosen(spark: SparkSession, folder: str, n: int = 40):
-    """Exact posteriors of selected blankets under shrunk and raw tables, and the truth of their variables."""
+def _chosen(spark: SparkSession, folder: str, n: int | None = None):
+    """Factors of every qualifying blanket (or of the first ``n``), and the truth of their variables."""
     a, entity, truth, family, blankets = _blankets(spark, folder)
     inner = (carriers.SLOTS // 4, 3 * carriers.SLOTS // 4)
     chosen = keep(exact.select_blankets(family, blankets, 5, inner, n), "chosen")
@@ -403,7 +403,7 @@ def population_error(spark: SparkSession, folder: str) -> DataFrame:
     """The simulated population with a third cleared: error of the rounds, in years."""
     from relmend.plans.template import lineage
 
-    entity, kin = simulate_population(read_table(spark, folder, "customer"), read_table(spark, folder, "nation"), Population(last=1750))
+    entity, kin = simulate_population(read_table(spark, folder, "customer"), read_table(spark, folder, "nation"), Population())
     gone = keep(alter.clear_values(entity, THIRD), "entity")
     result = engine.run(lineage((0, 94), (18, 50)), gone, kin, max_rounds=6)
     return measures.error(result.variables, alter.truth(entity, gone))
