@@ -2,8 +2,8 @@
 
 A page is a stream of tag and text tokens. Neighbouring repeats of a token run fold into a repeated group; streams of the
 same host are then aligned one after the other: tokens on one side only become optional, texts that differ become slots,
-texts that never differ stay part of the template. A page's text is what its alignment with the host's wrapper puts into
-slots of the article region. Tasks infer partial wrappers, and wrappers are merged by the same alignment, host by host.
+texts that never differ stay part of the template. A page's text is its article, main or content region without frames, by
+tags and class words alone; only without such a region is it what the alignment with the host's wrapper puts into slots. Tasks infer partial wrappers, and wrappers are merged by the same alignment, host by host.
 """
 
 from __future__ import annotations
