@@ -9,6 +9,7 @@ tags and class words alone; only without such a region is it what the alignment
 from __future__ import annotations
 
 import functools
+import hashlib
 import html as entities
 import json
 import re
@@ -159,6 +160,12 @@ def folded(labels: tuple[str, ...], known: frozenset[str]) -> tuple[tuple[str, .
     return tuple(r[0] for r in rows), tuple((a, b) for _, a, b in rows)
 
 
+def own(text: str) -> str:
+    """What stands for a whole text in a template: itself, or its SHA-256 where it is long."""
+    text = text.strip()
+    return text if len(text) <= 200 else "\0" + hashlib.sha256(text.encode("utf-8", "surrogatepass")).hexdigest()
+
+
 class Wrapper:
     """Items [label, optional, text]: text is the template's own, null in a slot, empty for tags; and the pages seen."""
 
@@ -201,11 +208,11 @@ class Wrapper:
         names, spans = folded(tuple(labels), self.groups)
         if self.pages and names == self.labels:
             for item, (at, _) in zip(self.items, spans, strict=True):
-                if item[2] and item[2] != texts[at].strip()[:200]:
+                if item[2] and item[2] != own(texts[at]):
                     item[2] = None
             self.pages += 1
             return
-        self.merge(Wrapper([[x, False, None if x[0] == GROUP else texts[at].strip()[:200]] for x, (at, _) in zip(names, spans, strict=True)], 1))
+        self.merge(Wrapper([[x, False, None if x[0] == GROUP else own(texts[at])] for x, (at, _) in zip(names, spans, strict=True)], 1))
 
     def place(self, labels: list[str]) -> list[int]:
         """For each token the item it falls on, or -1."""
