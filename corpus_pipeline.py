@@ -32,7 +32,7 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of sequences of 2,048 tokens, with their ids."""
-    return packing.pack_texts(docs)
+    return packing.pack_texts(docs, special=packing.SPECIAL)
 
 
 STAGES = [

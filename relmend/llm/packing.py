@@ -125,13 +125,17 @@ class Packer:
 
 
 @functools.lru_cache(maxsize=2)
-def encoder(ranks: str, pattern: str):
-    """The byte-level BPE of a rank file; every string is ordinary text, special tokens' included."""
+def encoder(ranks: str, pattern: str, special: tuple[tuple[str, int], ...] = ()):
+    """The byte-level BPE of a rank file; ``special`` strings in a text are one id each, all others ordinary text."""
     import tiktoken
 
     with open(ranks, "rb") as lines:
         table = {base64.b64decode(a): int(b) for a, b in map(bytes.split, lines)}
-    return tiktoken.Encoding("bpe", pat_str=pattern, mergeable_ranks=table, special_tokens={})
+    return tiktoken.Encoding("bpe", pat_str=pattern, mergeable_ranks=table, special_tokens=dict(special))
+
+
+#: The special token of byte_bpe_50k.json, which its tokenizer finds in texts too.
+SPECIAL = (("<|endoftext|>", 50256),)
 
 
 def default_tokenizer() -> tuple[str, str]:
@@ -141,11 +145,12 @@ def default_tokenizer() -> tuple[str, str]:
     return _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN
 
 
-def pack_texts(docs: DataFrame, key: str = "doc_id", text: str = "text", tokens: int = 2048, segments: int = 256, loss_tokens: int | None = None, end_id: int = 1, tokenizer: tuple[str, str] | None = None, with_ids: bool = True) -> DataFrame:
+def pack_texts(docs: DataFrame, key: str = "doc_id", text: str = "text", tokens: int = 2048, segments: int = 256, loss_tokens: int | None = None, end_id: int = 1, tokenizer: tuple[str, str] | None = None, with_ids: bool = True, special: tuple[tuple[str, int], ...] = ()) -> DataFrame:
     """Pieces of token sequences: (doc_id, start, length, ids, ids_crc32, doc_tokens, sequence_id, offset).
 
     Null text is the empty text, and each document ends with ``end_id``, so an empty one is a single token. Rows that
     repeat a key are packed each on its own; a null key stays null; no rows give no pieces. Every token bears loss here.
+    Strings of ``special`` that stand in a text become their ids; without it they are ordinary text.
     Sequences are full, but for the last ones of a task, whose lengths are powers of two: nothing is padded.
     """
     ranks, pattern = tokenizer or default_tokenizer()
@@ -157,10 +162,10 @@ def pack_texts(docs: DataFrame, key: str = "doc_id", text: str = "text", tokens:
 
         context = TaskContext.get()
         packer = Packer((context.partitionId() if context else 0) << 36, tokens, segments, loss)
-        bpe = encoder(ranks, pattern)
+        bpe = encoder(ranks, pattern, special)
         for batch in batches:
             for k, t in zip(batch.column(0), batch.column(1), strict=True):
-                packer.put(k.as_py(), np.array([*bpe.encode_ordinary(t.as_py() or ""), end_id], np.uint32))
+                packer.put(k.as_py(), np.array([*bpe.encode(t.as_py() or "", allowed_special="all", disallowed_special=()), end_id], np.uint32))
                 if len(packer.items) >= WINDOW:
                     packer.flush(False)
                 if len(packer.out) >= 4096:
@@ -191,4 +196,4 @@ def pack_examples(examples: list[tuple[object, int, int, int]], tokens: int, seg
 
 
 def pack_digest(docs: DataFrame) -> DataFrame:
-    return pack_texts(docs, with_ids=False)
+    return pack_texts(docs, with_ids=False, special=SPECIAL)
