@@ -115,19 +115,16 @@ class RareTokenIndex:
                         out["spans"].append((template.label, start, start + len(template.words)))
                         out["score"] = 1.0
                 continue
-            best, where = 0.0, 0
-            top = max(offsets.values())
-            for start, votes_here in offsets.items():
-                if votes_here == top:
-                    share = sum(0 <= start + i < n and row[start + i] == w for i, w in enumerate(template.words)) / len(template.words)
-                    if (share, -start) > (best, -where):
-                        best, where = share, start
-            span = row[max(0, where) : max(0, where) + len(template.words)]
-            confirmed = all(any(tuple(span[i : i + len(k)]) == k for i in range(len(span))) for k in template.keys)
-            if confirmed and best >= ENOUGH:
-                out["labels"].add(template.label)
-                out["spans"].append((template.label, max(0, where), max(0, where) + len(template.words)))
-            out["score"] = max(out["score"], best)
+            for start in offsets:
+                share = sum(0 <= start + i < n and row[start + i] == w for i, w in enumerate(template.words)) / len(template.words)
+                out["score"] = max(out["score"], share)
+                if share < ENOUGH:
+                    continue
+                first, end = max(0, start), max(0, start) + len(template.words)
+                span = row[first:end]
+                if all(any(tuple(span[i : i + len(k)]) == k for i in range(len(span))) for k in template.keys):
+                    out["labels"].add(template.label)
+                    out["spans"].append((template.label, first, end))
         out["labels"] |= out["base"]
         return out
 
