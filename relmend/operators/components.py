@@ -8,7 +8,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from relmend.scratch import keep
+from relmend.scratch import keep, release
 
 
 #: An edge table up to this many rows (16 bytes each) is solved by union-find in one task, in one job; a larger one by rounds.
@@ -47,7 +47,9 @@ def components(edges: DataFrame, src: str = "src", dst: str = "dst", max_rounds:
     pairs = edges.select(F.col(src).cast("long").alias("a"), F.col(dst).cast("long").alias("b")).where("a is not null and b is not null")
     pairs = keep(pairs.distinct(), "pairs")
     if pairs.count() <= one_task:
-        return keep(pairs.coalesce(1).mapInArrow(_union_find, "node long, component long"), "components")
+        found = keep(pairs.coalesce(1).mapInArrow(_union_find, "node long, component long"), "components")
+        release(pairs)
+        return found
     nodes = keep(pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "nodes")
     now = keep(pairs.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "edges")
     before = None
@@ -57,10 +59,13 @@ def components(edges: DataFrame, src: str = "src", dst: str = "dst", max_rounds:
         large = _with_low(both, low).where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
         joined = _with_low(large, large.groupBy("a").agg(F.min("b").alias("m")))
         small = joined.select("a", F.col("m").alias("b")).unionByName(joined.where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")))
-        now = keep(small.where("a <> b").distinct(), "edges")
+        last, now = now, keep(small.where("a <> b").distinct(), "edges")
+        release(last)
         state = now.agg(F.count("*").alias("n"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")).alias("h")).first()
         if state == before:
             break
         before = state
     root = now.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("component"))
-    return keep(nodes.join(root, "node", "left").select("node", F.coalesce("component", "node").alias("component")), "components")
+    found = keep(nodes.join(root, "node", "left").select("node", F.coalesce("component", "node").alias("component")), "components")
+    release(pairs, nodes, now)
+    return found

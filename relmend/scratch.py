@@ -10,12 +10,27 @@ LOCAL_FALLBACK = "file:///tmp/checkpoints/relmend"
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder named in ``spark.checkpoint.dir``; a local one only where that is unset (tests, single machine)."""
-    return spark.conf.get("spark.checkpoint.dir", None) or LOCAL_FALLBACK
+    """The folder named in ``spark.checkpoint.dir``. On a single machine a local one stands in; on a cluster that is an error."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named and not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
+    return named or LOCAL_FALLBACK
 
 
 def keep(df: DataFrame, tag: str) -> DataFrame:
     """Write ``df`` to the shared folder and read it back: lineage is cut and a lost executor loses nothing."""
     path = f"{shared_dir(df.sparkSession)}/relmend-{tag}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out.kept_at = path
+    return out
+
+
+def release(*tables: DataFrame) -> None:
+    """Delete what :func:`keep` wrote for these tables; what was made of them must have been written itself. Others are passed over."""
+    for table in tables:
+        path = getattr(table, "kept_at", None)
+        if path:
+            spark = table.sparkSession
+            at = spark._jvm.org.apache.hadoop.fs.Path(path)
+            at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
