@@ -1,10 +1,12 @@
-"""Rounds over linear models: neighbours are aggregated first, then one dot product gives a Gaussian. DataFrame functions only."""
+"""Rounds over linear models: neighbours are aggregated first, then one dot product gives a Gaussian; only the divergence of two Gaussians is worked out in Arrow batches."""
 
 from __future__ import annotations
 
 import itertools
 from dataclasses import dataclass
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -30,42 +32,54 @@ def learn_linear(template: Template, values: DataFrame, links: DataFrame, fracti
     return {m.target: fit_linear(training_rows(values, links, m, fraction), m.target, features(m)) for m in template.linear}
 
 
-def dot(model: Linear, inputs: dict[str, Column]) -> Column:
-    out = F.lit(model.coefficients[0])
-    for term, c in zip(model.terms, model.coefficients[1:], strict=True):
-        out = out + F.lit(c) * inputs[term]
+def chosen_models(models: dict[tuple[str, ...], Linear], terms: tuple[str, ...], policy: str = "submodel", without: tuple[str, ...] = ()) -> list[Linear | None]:
+    """The model for each set of regressors at hand (bit i for ``terms[i]``): ``submodel`` takes the largest that all exist, ``wait`` only the full one.
+
+    A prediction from the intercept alone is no evidence, so that set has no model.
+    """
+    usable = tuple(t for t in terms if t not in without)
+    out: list[Linear | None] = []
+    for bits in range(2 ** len(terms)):
+        there = [t for i, t in enumerate(terms) if bits >> i & 1 and t in usable]
+        sizes = range(len(there), 0, -1) if policy == "submodel" else [len(usable)] if len(there) == len(usable) else []
+        fits = [c for size in sizes for c in reversed(list(itertools.combinations(there, size))) if c and c in models]
+        out.append(models[fits[0]] if fits else None)
     return out
 
 
-def predict(models: dict[tuple[str, ...], Linear], inputs: dict[str, Column], policy: str = "submodel", without: tuple[str, ...] = ()) -> tuple[Column, Column]:
-    """(mean, sd) by the model of the regressors at hand: ``submodel`` takes the largest that all exist, ``wait`` only the full one.
+def predict(rows: DataFrame, models: dict[tuple[str, ...], Linear], inputs: dict[str, Column], mean: str, sd: str, policy: str = "submodel", without: tuple[str, ...] = ()) -> DataFrame:
+    """``rows`` with columns ``mean`` and ``sd``: the prediction by the model of the regressors at hand, null where there is none.
 
-    A prediction from the intercept alone is no evidence and is null.
+    The models are one literal table, read at the number that the present regressors make; no branch repeats an expression.
     """
-    terms = tuple(t for t in inputs if t not in without)
-    mean, sd = F.lit(None).cast("double"), F.lit(None).cast("double")
-    sizes = range(1, len(terms) + 1) if policy == "submodel" else [len(terms)]
-    for size in sizes:
-        for chosen in itertools.combinations(terms, size):
-            if chosen in models:
-                there = F.lit(True)
-                for t in chosen:
-                    there = there & inputs[t].isNotNull()
-                mean, sd = F.when(there, dot(models[chosen], inputs)).otherwise(mean), F.when(there, F.lit(models[chosen].sd)).otherwise(sd)
-    return mean, sd
-
-
-def gaussian_js(m1: Column, s1: Column, m2: Column, s2: Column) -> Column:
-    """Divergence of two Gaussians on 64 equal cells over the union of four deviations; equal ones give 0."""
-    lo, hi = F.least(m1 - 4 * s1, m2 - 4 * s2), F.greatest(m1 + 4 * s1, m2 + 4 * s2)
-    at = F.transform(F.sequence(F.lit(0), F.lit(CELLS - 1)), lambda i: lo + (hi - lo) * i / (CELLS - 1))
-    density = lambda m, s: F.transform(at, lambda x: F.exp(-0.5 * F.pow((x - m) / F.greatest(s, F.lit(1e-9)), F.lit(2.0))))
-    total = lambda d: F.greatest(F.aggregate(d, F.lit(0.0), lambda a, x: a + x), F.lit(1e-300))
-    p, q = density(m1, s1), density(m2, s2)
-    tp, tq = total(p), total(q)
-    term = lambda a, b: F.when(a > 0, a * F.log2(2 * a / (a + b))).otherwise(0.0)
-    summed = F.aggregate(F.zip_with(p, q, lambda a, b: term(a / tp, b / tq) + term(b / tq, a / tp)), F.lit(0.0), lambda a, x: a + x)
-    return F.when((m1 == m2) & (s1 == s2), 0.0).otherwise(summed / 2)
+    terms = tuple(inputs)
+    table = chosen_models(models, terms, policy, without)
+    none = F.lit(None).cast("array<double>")
+    weights = [F.array(F.lit(m.sd), F.lit(m.coefficients[0]), *[F.lit(m.coefficients[1 + m.terms.index(t)] if t in m.terms else 0.0) for t in terms]) if m else none for m in table]
+    named = rows.withColumns({f"{mean}_{t}": c for t, c in inputs.items()})
+    at = sum((F.when(F.col(f"{mean}_{t}").isNotNull(), 1 << i).otherwise(0) for i, t in enumerate(terms)), F.lit(0))
+    held = named.withColumn(f"{mean}_w", F.get(F.array(*weights), at))
+    value = sum((F.get(f"{mean}_w", F.lit(2 + i)) * F.coalesce(F.col(f"{mean}_{t}"), F.lit(0.0)) for i, t in enumerate(terms)), F.get(f"{mean}_w", F.lit(1)))
+    return held.withColumns({mean: value, sd: F.get(f"{mean}_w", F.lit(0))}).drop(f"{mean}_w", *[f"{mean}_{t}" for t in terms])
+
+
+def divergences(m1: np.ndarray, s1: np.ndarray, m2: np.ndarray, s2: np.ndarray) -> np.ndarray:
+    """Divergence of two Gaussians a row, on 64 equal cells over the union of four deviations; equal ones give 0."""
+    lo, hi = np.minimum(m1 - 4 * s1, m2 - 4 * s2), np.maximum(m1 + 4 * s1, m2 + 4 * s2)
+    at = lo[:, None] + (hi - lo)[:, None] * np.arange(CELLS) / (CELLS - 1)
+    p, q = (np.exp(-0.5 * ((at - m[:, None]) / np.maximum(s, 1e-9)[:, None]) ** 2) for m, s in ((m1, s1), (m2, s2)))
+    p, q = (d / np.maximum(d.sum(axis=1), 1e-300)[:, None] for d in (p, q))
+    half = (p + q) / 2
+    term = lambda a: np.where(a > 0, a * np.log2(np.divide(a, half, out=np.ones_like(a), where=a > 0)), 0.0)
+    return np.where((m1 == m2) & (s1 == s2), 0.0, (term(p) + term(q)).sum(axis=1) / 2)
+
+
+@F.pandas_udf("double")
+def gaussian_js(m1: pd.Series, s1: pd.Series, m2: pd.Series, s2: pd.Series) -> pd.Series:
+    """:func:`divergences` of whole Arrow batches, a few thousand rows at a time; null where an input is."""
+    columns = [x.to_numpy(float, na_value=np.nan) for x in (m1, s1, m2, s2)]
+    parts = [divergences(*(c[i : i + 4096] for c in columns)) for i in range(0, len(m1), 4096)]
+    return pd.Series(np.concatenate(parts) if parts else np.zeros(0))
 
 
 def step(values: DataFrame, links: DataFrame, template: Template, models: dict, number: int, threshold: float = 0.05, clean: bool = True, policy: str = "submodel", feedback: bool = True) -> DataFrame:
@@ -78,27 +92,25 @@ def step(values: DataFrame, links: DataFrame, template: Template, models: dict,
     rows = values.join(neighbor_average(held, links, averaged).drop("k"), "nid")
     given = lambda a: F.when(F.col(a).isNotNull() & ~F.col(f"{a}_suspect"), F.col(a))
     by_target = {m.target: m for m in template.linear}
-    found = {}
     for m in template.linear:
-        inputs = {}
+        own = {}
         for a in m.own:
             other = F.col(f"{a}_mean")
             if feedback:
                 other = F.lit(None).cast("double")
                 if a in by_target:
                     back = {f"own_{o}": F.col(f"{o}_mean") for o in by_target[a].own} | {f"nbr_{o}": F.col(f"nbr_{o}") for o in by_target[a].neighbors}
-                    other = predict(models[a], back, "submodel", without=(f"own_{m.target}",))[0]
-            inputs[f"own_{a}"] = F.coalesce(given(a), other)
-        inputs |= {f"nbr_{a}": F.col(f"nbr_{a}") for a in m.neighbors}
-        mean, sd = predict(models[m.target], inputs, policy)
-        found |= {f"{m.target}_pm": mean, f"{m.target}_ps": sd}
-    rows = rows.withColumns(found)
+                    rows = predict(rows, models[a], back, f"{m.target}_from_{a}", f"{m.target}_from_{a}_sd", "submodel", without=(f"own_{m.target}",))
+                    other = F.col(f"{m.target}_from_{a}")
+            own[f"own_{a}"] = F.coalesce(given(a), other)
+        rows = predict(rows, models[m.target], own | {f"nbr_{a}": F.col(f"nbr_{a}") for a in m.neighbors}, f"{m.target}_pm", f"{m.target}_ps", policy)
+    rows = rows.withColumns({f"{m.target}_js": gaussian_js(*(F.col(f"{m.target}_{x}") for x in ("mean", "sd", "pm", "ps"))) for m in template.linear})
     new = {}
     for m in template.linear:
         a = m.target
-        pm, ps, cm, cs, known, suspect = F.col(f"{a}_pm"), F.col(f"{a}_ps"), F.col(f"{a}_mean"), F.col(f"{a}_sd"), F.col(a), F.col(f"{a}_suspect")
+        pm, ps, cm, known, suspect = F.col(f"{a}_pm"), F.col(f"{a}_ps"), F.col(f"{a}_mean"), F.col(a), F.col(f"{a}_suspect")
         fits = F.abs(known - pm) <= F.lit(Z99) * ps
-        moved = cm.isNull() | (gaussian_js(cm, cs, pm, ps) > threshold)
+        moved = cm.isNull() | (F.col(f"{a}_js") > threshold)
         act = (
             F.when(pm.isNull(), "keep").when(known.isNull(), F.when(moved, "take").otherwise("keep")).when(F.lit(not clean), "keep")
             .when(~suspect, F.when(fits, "keep").otherwise("flag")).when(fits, "restore").when(moved, "flag").otherwise("keep")
