@@ -1,11 +1,13 @@
 """Line dedup by pairwise alignment of overlapping documents.
 
-A line that is long enough and that at most half of the documents hold links each document to every earlier one with the
-same line. Linked pairs are aligned by patience diff on line hashes, and common blocks of enough words are deleted from the
-later document. Each document first meets the nearest earlier holders of its lines. A common block holds a smallest run of
-lines with enough words, so only documents that share such a run, of which a line still stands, need meet further. They meet
-as classes: lines that no other document holds never align, so documents that are equal without them align alike, and the
-first of a class stands for all. A group of m copies makes m - 1 pairs, never its square.
+A common block is a stretch of lines with enough words that stands in both documents, line after line. Each is made of
+smallest runs: from each line on, or up to it, as few lines as have enough words. Such runs are far rarer than their single
+lines, so documents are found by the hashes of their lines' runs: for each run a later document meets the first one that
+holds it. Such a pair is aligned by patience diff on line hashes, and common blocks are deleted from the later document; a
+block that moved, and so crosses the alignment, is aligned by itself.
+
+So a line goes exactly where a smallest run around it stands in an earlier document. A document meets at most as many
+others as it has runs, a group of m copies makes m - 1 pairs, and only lines of shared runs move with a pair.
 """
 
 from __future__ import annotations
@@ -20,10 +22,10 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from relmend.llm.asof import latest_before
-from relmend.scratch import keep
+from relmend.llm.names import free
+from relmend.scratch import keep, release
 
-LINE_WORDS, BLOCK_WORDS, RARE_SHARE, CELL = 4, 12, 0.5, 4096
+BLOCK_WORDS = 12
 
 
 def line_hashes(text: str | None) -> tuple[list[int], list[int]]:
@@ -78,18 +80,6 @@ def common_blocks(pairs: list[tuple[int, int]], n_words: list[int], least: int =
     return out + (run if sum(n_words[x] for x in run) >= least else [])
 
 
-def _facts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        rows = [line_hashes(t.as_py()) for t in batch.column(1)]
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([h for h, _ in rows], pa.list_(pa.int64())), pa.array([n for _, n in rows], pa.list_(pa.int32()))], ["doc_id", "lines", "n_words"])
-
-
-def _aligned(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        gone = [common_blocks(patience(a.as_py(), b.as_py()), n.as_py()) for a, b, n in zip(batch.column(1), batch.column(2), batch.column(3), strict=True)]
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(gone, pa.list_(pa.int32()))], ["doc_id", "gone"])
-
-
 def smallest_runs(n_words: list[int], least: int = BLOCK_WORDS) -> set[tuple[int, int]]:
     """(first, end) of the shortest runs of ``least`` words from each line on, and up to each line: a block of that many words is made of them."""
     out, first, end, total = set(), 0, 0, 0
@@ -112,109 +102,98 @@ def smallest_runs(n_words: list[int], least: int = BLOCK_WORDS) -> set[tuple[int
     return out
 
 
-def signature(lines: list[int], held: set[int]) -> tuple[list[int | None], list[int]]:
-    """``lines`` with each run of lines that are not ``held`` elsewhere as one null, and their positions."""
+def _hash(run: list[int]) -> int:
+    return xxhash.xxh3_64_intdigest(np.array(run, np.int64).tobytes()) - 2**63
+
+
+def run_keys(lines: list[int], n_words: list[int], least: int = BLOCK_WORDS) -> dict[tuple[int, int], int]:
+    """Hash of each smallest run, by its place."""
+    return {(a, b): _hash(lines[a:b]) for a, b in smallest_runs(n_words, least)}
+
+
+def signature(lines: list[int], n_words: list[int], shared: set[int]) -> tuple[list[int | None], list[int], list[int]]:
+    """Lines of shared runs, with each stretch of other lines between as one null; their positions, and their words."""
+    mine: set[int] = set()
+    for (a, b), key in run_keys(lines, n_words).items():
+        if key in shared:
+            mine.update(range(a, b))
     out, at = [], []
     for i, x in enumerate(lines):
-        if x in held or not out or out[-1] is not None:
-            out.append(x if x in held else None)
+        if i in mine or not out or out[-1] is not None:
+            out.append(x if i in mine else None)
             at.append(i)
-    return out, at
+    return out, at, [0 if x is None else n_words[i] for x, i in zip(out, at, strict=True)]
 
 
-def _hash(items: list[int | None]) -> int:
-    return xxhash.xxh3_64_intdigest(b"".join(b"-" if x is None else b"+" + x.to_bytes(8, "little", signed=True) for x in items)) - 2**63
+def gone_lines(earlier: list[int | None], later: list[int | None], n_words: list[int]) -> list[int]:
+    """Places in ``later`` that fall to ``earlier``: aligned blocks, then runs of both that the alignment crosses."""
+    apart = lambda items, side: [(side, i) if x is None else x for i, x in enumerate(items)]
+    gone = set(common_blocks(patience(apart(earlier, 0), apart(later, 1)), n_words))
+    whole = {n: set() for n in {b - a for a, b in smallest_runs(n_words)}}
+    for n, found in whole.items():
+        found.update(tuple(earlier[i : i + n]) for i in range(len(earlier) - n + 1))
+    for a, b in smallest_runs(n_words):
+        run = tuple(later[a:b])
+        if None not in run and not gone.issuperset(range(a, b)) and run in whole[b - a]:
+            gone.update(range(a, b))
+    return sorted(gone)
 
 
-OFFERS = "doc_id long, class long, signature array<long>, at array<int>, words array<int>, keys array<long>, open array<boolean>"
+def _facts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        rows = [line_hashes(t.as_py()) for t in batch.column(2)]
+        keys = [sorted(set(run_keys(*r).values())) for r in rows]
+        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([h for h, _ in rows], pa.list_(pa.int64())), pa.array([n for _, n in rows], pa.list_(pa.int32())), pa.array(keys, pa.list_(pa.int64()))], ["doc_id", "version", "lines", "n_words", "runs"])
 
 
-def _offers(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Signatures and the keys by which documents meet: runs with a linking line; and for runs without one the linking lines."""
-    kinds = [pa.int64(), pa.int64(), pa.list_(pa.int64()), pa.list_(pa.int32()), pa.list_(pa.int32()), pa.list_(pa.int64()), pa.list_(pa.bool_())]
+def _signatures(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        rows = []
-        for doc_id, lines, n_words, held, links, gone in zip(*(batch.column(i).to_pylist() for i in range(6)), strict=True):
-            items, at = signature(lines, set(held))
-            words = [0 if x is None else n_words[i] for x, i in zip(items, at, strict=True)]
-            links, gone, keys, dull = set(links), set(gone or ()), {}, None
-            for first, end in smallest_runs(words):
-                run = items[first:end]
-                if None in run:
-                    continue
-                standing = not gone.issuperset(at[first:end])
-                if links.isdisjoint(run):
-                    dull = dull or standing
-                else:
-                    key = _hash(run)
-                    keys[key] = keys.get(key, False) or standing
-            if dull is not None:
-                keys |= {key: keys.get(key, False) or dull for key in map(_hash, ([x, None] for x in links))}
-            if keys:
-                rows.append((doc_id, _hash(items), items, at, words, list(keys), list(keys.values())))
-        columns = list(zip(*rows, strict=True)) or [()] * len(kinds)
-        yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], [x.split()[0] for x in OFFERS.split(", ")])
-
-
-def _met(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """The alignment of an earlier and a later signature, whose nulls stand for different lines."""
+        rows = [signature(*(batch.column(i)[k].as_py() for i in (2, 3)), set(batch.column(4)[k].as_py())) for k in range(len(batch))]
+        columns = [pa.array([r[i] for r in rows], pa.list_(t)) for i, t in enumerate((pa.int64(), pa.int32(), pa.int32()))]
+        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *columns, batch.column(5)], ["doc_id", "version", "signature", "at", "words", "partners"])
+
+
+def _aligned(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        gone = []
-        for a, b, n in zip(batch.column(2).to_pylist(), batch.column(3).to_pylist(), batch.column(4).to_pylist(), strict=True):
-            gone.append(common_blocks(patience(["" if x is None else x for x in a], b), n))
-        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(gone, pa.list_(pa.int32()))], ["class", "first", "gone"])
-
-
-def _further(facts: DataFrame, held: DataFrame, gone: DataFrame) -> DataFrame:
-    """(doc_id, more): lines that fall to earlier documents beyond the nearest ones; ``held`` has (doc_id, line, links) of lines in several documents."""
-    mine = held.groupBy("doc_id").agg(F.collect_list("line").alias("held"), F.collect_list(F.when(F.col("links"), F.col("line"))).alias("links")).where(F.size("links") > 0)
-    states = facts.join(mine, "doc_id").join(gone.select("doc_id", "gone"), "doc_id", "left").select("doc_id", "lines", "n_words", "held", "links", "gone")
-    offers = keep(states.mapInArrow(_offers, OFFERS), "offers")
-    standing = offers.select("doc_id", "class", F.explode(F.arrays_zip("keys", "open")).alias("x")).select("doc_id", "class", "x.keys", "x.open")
-    holders = standing.groupBy("keys", "class").agg(F.min("doc_id").alias("first"), F.max(F.when(F.col("open"), F.col("doc_id"))).alias("last"))
-    wanted = holders.groupBy("keys").agg(F.min("first").alias("low"), F.max("last").alias("high")).where("high > low").select(F.col("keys").bitwiseXOR(F.lit(1)).alias("k"))
-    holders = keep(holders.withColumn("k", F.col("keys").bitwiseXOR(F.lit(1))).join(wanted, "k", "left_semi").select("keys", "class", "first", "last"), "holders")
-    later = holders.where("last is not null").select(F.col("keys").alias("k"), F.col("class").alias("to"), F.col("last").alias("until"))
-    pairs = holders.join(later, (F.col("keys") == F.col("k")) & (F.col("first") < F.col("until"))).select("class", "first", "to").distinct()
-    classes = keep(offers.groupBy("class").agg(F.first("signature").alias("signature"), F.first("words").alias("words")), "classes")
-    both = pairs.join(classes.select("class", F.col("signature").alias("earlier")), "class").select(F.col("to").alias("class"), "first", "earlier").join(classes, "class").select("class", "first", "earlier", "signature", "words")
-    found = both.mapInArrow(_met, "class long, first long, gone array<int>").select("class", "first", F.explode("gone").alias("i"))
-    found = found.groupBy("class", "i").agg(F.min("first").alias("first")).groupBy("class").agg(F.collect_list(F.struct("i", "first")).alias("found"))
-    more = F.transform(F.filter("found", lambda x: x["first"] < F.col("doc_id")), lambda x: F.get("at", x["i"]))
-    return offers.select("doc_id", "class", "at").join(found, "class").select("doc_id", more.alias("more"))
+        gone = [[at[i] for i in gone_lines(a, b, n)] for a, b, at, n in zip(*(batch.column(i).to_pylist() for i in range(2, 6)), strict=True)]
+        yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(gone, pa.list_(pa.int32()))], ["doc_id", "version", "gone"])
 
 
 def repeated_lines(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """(doc_id, n_lines, n_partners, gone): the positions of the lines to delete, ascending.
+    """(doc_id, version, n_lines, n_partners, gone): the positions of the lines to delete, ascending, for each row.
 
-    The earlier document is the one of the smaller doc_id. Rows without a doc_id, or that repeat one, have no partner
-    among themselves; of a repeated doc_id one row is read. Null and empty texts have no lines. Short lines, and lines in
-    more than half of the documents, never link documents, but are deleted as part of an aligned block. ``gone`` holds what
-    any linked earlier document takes; ``n_partners`` counts the nearest holders only.
+    The earlier document is the one of the smaller doc_id. Rows that repeat a doc_id are read each by itself (``version`` is
+    the hash of the text) and are no partners of each other; rows without a doc_id have no partner. Null and empty texts have
+    no lines. ``n_partners`` counts the earlier documents that a row was aligned with. An empty table gives no rows.
     """
-    facts = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text)).mapInArrow(_facts, "doc_id long, lines array<long>, n_words array<int>")
-    facts = keep(facts.dropDuplicates(["doc_id"]), "lines")
-    n_docs = facts.count()
-    lines = facts.where("doc_id is not null").select("doc_id", F.explode(F.array_distinct(F.arrays_zip("lines", "n_words"))).alias("x")).select("doc_id", F.col("x.lines").alias("line"), F.col("x.n_words").alias("n"))
-    shared = lines.groupBy("line").agg(F.count("*").alias("df"), F.max("n").alias("n")).where("df > 1").select(F.col("line").bitwiseXOR(F.lit(1)).alias("k"), ((F.col("n") >= LINE_WORDS) & (F.col("df") <= max(2.0, RARE_SHARE * n_docs))).alias("links"))
-    held = keep(lines.withColumn("k", F.col("line").bitwiseXOR(F.lit(1))).join(shared, "k").select("doc_id", "line", "links"), "held")
-    linked = latest_before(held.where("links").select("doc_id", "line"), "line", "doc_id", F.lit(True), F.struct("doc_id"), CELL, "earlier")
-    pairs = keep(linked.where("earlier is not null").select("doc_id", F.col("earlier.doc_id").alias("earlier_id")).distinct(), "pairs")
-    before = facts.select(F.col("doc_id").alias("earlier_id"), F.col("lines").alias("earlier_lines"))
-    both = pairs.join(before, "earlier_id").join(facts, "doc_id").select("doc_id", "earlier_lines", "lines", "n_words")
-    gone = keep(both.mapInArrow(_aligned, "doc_id long, gone array<int>").groupBy("doc_id").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("gone")))).alias("gone"), F.count("*").alias("n_partners")), "gone")
-    none = F.array().cast("array<int>")
-    out = facts.join(gone, "doc_id", "left").join(_further(facts, held, gone), "doc_id", "left")
-    return out.select("doc_id", F.size("lines").cast("long").alias("n_lines"), F.coalesce("n_partners", F.lit(0)).cast("long").alias("n_partners"), F.array_sort(F.array_union(F.coalesce("gone", none), F.coalesce("more", none))).alias("gone"))
+    source = docs.select(F.col(key).cast("long").alias("doc_id"), F.xxhash64(F.col(text)).alias("version"), F.col(text).alias("text"))
+    facts = keep(source.mapInArrow(_facts, "doc_id long, version long, lines array<long>, n_words array<int>, runs array<long>"), "lines")
+    runs = facts.where("doc_id is not null").select("doc_id", "version", F.explode("runs").alias("run"))
+    firsts = runs.groupBy("run").agg(F.min(F.struct("doc_id", "version")).alias("first"), F.max("doc_id").alias("last")).where("first.doc_id < last")
+    firsts = keep(firsts.select(F.col("run").bitwiseXOR(F.lit(1)).alias("k"), "first"), "firsts")
+    # the key is rebuilt, so both sides are dealt anew and a run that a third of all documents hold can be split
+    met = runs.withColumn("k", F.col("run").bitwiseXOR(F.lit(1))).join(firsts, "k")
+    others = F.collect_set(F.when(F.col("first.doc_id") < F.col("doc_id"), F.col("first")))
+    mine = met.groupBy("doc_id", "version").agg(F.collect_set("run").alias("shared"), others.alias("partners"))
+    one = facts.drop("runs").dropDuplicates(["doc_id", "version"]).join(mine, ["doc_id", "version"])
+    signatures = keep(one.select("doc_id", "version", "lines", "n_words", "shared", "partners").mapInArrow(_signatures, "doc_id long, version long, signature array<long>, at array<int>, words array<int>, partners array<struct<doc_id: long, version: long>>"), "signatures")
+    earlier = signatures.select(F.col("doc_id").alias("p"), F.col("version").alias("pv"), F.col("signature").alias("earlier"))
+    pairs = signatures.select("doc_id", "version", "signature", "at", "words", F.explode("partners").alias("x"))
+    both = pairs.join(earlier, (F.col("x.doc_id") == F.col("p")) & (F.col("x.version") == F.col("pv"))).select("doc_id", "version", "earlier", "signature", "at", "words")
+    gone = both.mapInArrow(_aligned, "doc_id long, version long, gone array<int>").groupBy("doc_id", "version").agg(F.array_sort(F.array_distinct(F.flatten(F.collect_list("gone")))).alias("gone"), F.count("*").alias("n_partners"))
+    out = keep(facts.select("doc_id", "version", F.size("lines").alias("n")).join(gone, ["doc_id", "version"], "left"), "gone")
+    release(facts, firsts, signatures)
+    return out.select("doc_id", "version", F.col("n").cast("long").alias("n_lines"), F.coalesce("n_partners", F.lit(0)).cast("long").alias("n_partners"), F.coalesce("gone", F.array().cast("array<int>")).alias("gone"))
 
 
 def line_dedup(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """``docs`` with the repeated lines deleted from ``text``; rows and columns stay, null texts too."""
-    gone = repeated_lines(docs, key, text).where(F.size("gone") > 0).select(F.col("doc_id").alias("_id"), F.col("gone").alias("_gone"))
+    id_, version, gone = free(docs.columns, "id", "version", "gone")
+    found = repeated_lines(docs, key, text).where(F.size("gone") > 0).select(F.col("doc_id").alias(id_), F.col("version").alias(version), F.col("gone").alias(gone)).distinct()
     lines = F.split(F.col(text), "\n", -1)
-    cut = F.array_join(F.filter(lines, lambda x, i: ~F.array_contains(F.col("_gone"), i)), "\n")
-    out = docs.join(gone, docs[key] == gone["_id"], "left")
-    return out.select(*[(F.when(F.col("_gone").isNotNull(), cut).otherwise(F.col(text)).alias(text) if c == text else F.col(f"`{c}`")) for c in docs.columns])
+    cut = F.array_join(F.filter(lines, lambda x, i: ~F.array_contains(F.col(gone), i)), "\n")
+    out = docs.join(found, (docs[key].cast("long") == found[id_]) & (F.xxhash64(docs[text]) == found[version]), "left")
+    return out.select(*[(F.when(F.col(gone).isNotNull(), cut).otherwise(F.col(text)).alias(text) if c == text else F.col(f"`{c}`")) for c in docs.columns])
 
 
 def line_digest(docs: DataFrame) -> DataFrame:

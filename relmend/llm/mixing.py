@@ -11,6 +11,7 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from relmend.llm.names import free
 from relmend.scratch import keep
 
 #: A source table up to this many rows is broadcast (a name and three numbers each); beyond it the join is shuffled.
@@ -47,27 +48,30 @@ def source_targets(sizes: DataFrame, weights: Sequence[float] = (5, 2, 1), budge
     return level.withColumn("target", F.least(F.col("most"), F.col("weight") * F.max("level").over(whole))).select("source", "source_size", "target")
 
 
-def with_copies(docs: DataFrame, weights: Sequence[float] = (5, 2, 1), budget: float = 1.5, cap: float = 2.0, seed: int = 9, key: str = "doc_id", text: str = "text", source: str = "source") -> DataFrame:
-    """``docs`` with four more columns: mix_size, mix_source_size, mix_target and mix_copies.
+def with_copies(docs: DataFrame, weights: Sequence[float] = (5, 2, 1), budget: float = 1.5, cap: float = 2.0, seed: int = 9, key: str = "doc_id", text: str = "text", source: str = "source", names: Sequence[str] = ("mix_size", "mix_source_size", "mix_target", "mix_copies")) -> DataFrame:
+    """``docs`` with four more columns, ``names``: size, size of the source, its target, and copies.
 
     A null source is a source of its own; null or empty text has size 0; a source without words has target 0 and no
     copies; rows that repeat a key draw alike, and a null key draws as the text 'null'. An empty table gives no rows.
-    Columns of the input with the names of the new ones are replaced.
+    Columns of the input with the names of the new ones are replaced; any other name may stand in the input.
     """
-    sized = docs.drop("mix_size", "mix_source_size", "mix_target", "mix_copies").withColumn("mix_size", word_count(text))
+    size, source_size, target, copies = names
+    sized = docs.drop(*names).withColumn(size, word_count(text))
+    (name,) = free(sized.columns, "mix_source")
     sums = docs.select(F.col(source).alias("source"), word_count(text).alias("size")).groupBy("source").agg(F.sum("size").alias("source_size"))
-    table = keep(source_targets(sums, weights, budget, cap), "sources").select(F.col("source").alias("mix_source"), F.col("source_size").alias("mix_source_size"), F.col("target").alias("mix_target"))
+    table = keep(source_targets(sums, weights, budget, cap), "sources").select(F.col("source").alias(name), F.col("source_size").alias(source_size), F.col("target").alias(target))
     if table.count() <= BROADCAST_SOURCES:
         table = F.broadcast(table)
-    rate = F.when(F.col("mix_source_size") > 0, F.col("mix_target") / F.col("mix_source_size")).otherwise(F.lit(0.0))
-    copies = F.floor(rate) + F.when(draw(F.col(key), seed) < rate - F.floor(rate), 1).otherwise(0)
-    return sized.join(table, sized[source].eqNullSafe(table["mix_source"]), "left").drop("mix_source").withColumn("mix_copies", copies.cast("int"))
+    rate = F.when(F.col(source_size) > 0, F.col(target) / F.col(source_size)).otherwise(F.lit(0.0))
+    times = F.floor(rate) + F.when(draw(F.col(key), seed) < rate - F.floor(rate), 1).otherwise(0)
+    return sized.join(table, sized[source].eqNullSafe(table[name]), "left").drop(name).withColumn(copies, times.cast("int"))
 
 
 def mix(docs: DataFrame, **options) -> DataFrame:
     """The mixed corpus: ``docs`` with each row as often as the mix takes it, columns unchanged."""
-    out = with_copies(docs, **options)
-    out = out.withColumn("mix_turn", F.explode(F.array_repeat(F.lit(1), F.col("mix_copies"))))
+    *names, turn = free(docs.columns, "mix_size", "mix_source_size", "mix_target", "mix_copies", "mix_turn")
+    out = with_copies(docs, names=names, **options)
+    out = out.withColumn(turn, F.explode(F.array_repeat(F.lit(1), F.col(names[3]))))
     return out.select(*[F.col(f"`{c}`") for c in docs.columns])
 
 

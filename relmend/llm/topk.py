@@ -44,11 +44,11 @@ def best(scores: np.ndarray, ids: np.ndarray, own: np.ndarray, k: int) -> Iterat
         yield row, may
 
 
-def usable(column: str, dims: int) -> Column:
-    """Vectors of the common length without a null, NaN or infinite component take part."""
+def usable(column: str) -> Column:
+    """Vectors that are not null and have no null, NaN or infinite component take part."""
     c = F.col(column)
     fine = F.forall(c, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < F.lit(float("inf"))))
-    return c.isNotNull() & (F.size(c) == dims) & F.coalesce(fine, F.lit(False))
+    return c.isNotNull() & F.coalesce(fine, F.lit(False))
 
 
 def scaled(column: str, scale: int) -> Column:
@@ -58,7 +58,8 @@ def scaled(column: str, scale: int) -> Column:
 def top_k(queries: DataFrame, candidates: DataFrame, k: int = 10, key: str = "id", weights: str = "w") -> DataFrame:
     """(query_id, rank, vec_id, score): the k candidates of highest integer inner product with each query, but itself.
 
-    Both tables have a long key and an array of whole numbers as doubles, of one length. Ties go to the smaller key; rows
+    Both tables have a long key and an array of whole numbers as doubles; a shorter vector has weight 0 in the terms it lacks.
+    A score beyond 64 bits is an error. Ties go to the smaller key; rows
     that repeat a key count each; null keys take no part; fewer than k candidates give all of them; empty tables give no
     rows. Blocks of queries meet blocks of candidates in one task each: a task holds 4,096 queries and one slice.
     """
@@ -78,7 +79,8 @@ def top_k(queries: DataFrame, candidates: DataFrame, k: int = 10, key: str = "id
         def score() -> Iterator[pa.RecordBatch]:
             if not asked or not ids:
                 return
-            q, c = np.array(vectors), np.array(pool)
+            width = max(map(len, vectors))  # terms that no query has score nothing
+            q, c = (np.array([np.pad(v[:width], (0, width - min(width, len(v)))) for v in t]).reshape(len(t), width) for t in (vectors, pool))
             if (np.abs(q).max(initial=0) * np.abs(c).max(initial=0) * max(1, q.shape[1])) >= EXACT:
                 q, c = (np.array([[int(x) for x in r] for r in t], object) for t in (q, c))
             scores, at, out = accumulate(q, c), np.array(ids), []
@@ -87,20 +89,17 @@ def top_k(queries: DataFrame, candidates: DataFrame, k: int = 10, key: str = "id
             yield pa.RecordBatch.from_arrays([pa.array([o[i] for o in out], pa.int64()) for i in range(3)], ["query_id", "vec_id", "score"])
 
         for batch in batches:
-            flat, ends = batch.column(4).flatten().to_numpy(zero_copy_only=False), np.diff(batch.column(4).offsets.to_numpy())
-            table = flat.reshape(len(batch), -1) if len(set(ends.tolist())) <= 1 else None
-            if table is None:
-                raise ValueError("vectors differ in length")
+            flat, ends = batch.column(4).flatten().to_numpy(zero_copy_only=False), np.concatenate([[0], np.cumsum(np.diff(batch.column(4).offsets.to_numpy()))])
             for i, (cb, qb, kind, key_) in enumerate(zip(*(batch.column(j).to_pylist() for j in range(4)), strict=True)):
                 if (cb, qb) != now:
                     yield from score()
                     now, asked, vectors, ids, pool = (cb, qb), [], [], [], []
                 if kind == 0:
                     asked.append(key_)
-                    vectors.append(table[i])
+                    vectors.append(flat[ends[i] : ends[i + 1]])
                 elif asked:
                     ids.append(key_)
-                    pool.append(table[i])
+                    pool.append(flat[ends[i] : ends[i + 1]])
                     if len(ids) >= SLICE:
                         yield from score()
                         ids, pool = [], []
@@ -112,9 +111,8 @@ def top_k(queries: DataFrame, candidates: DataFrame, k: int = 10, key: str = "id
 
 
 def top_k_digest(embeddings: DataFrame, every: int = 100, k: int = 10, scale: int = 1024) -> DataFrame:
-    """Every vector whose id is divisible by ``every`` against all others, on floor(scale * x)."""
-    dims = embeddings.where("embedding is not null").select(F.size("embedding").alias("n")).groupBy("n").count().orderBy(F.desc("count"), F.desc("n")).first()
-    ok = embeddings.where(usable("embedding", dims["n"] if dims else 0)).select(F.col("vec_id").alias("id"), scaled("embedding", scale).alias("w"))
+    """Every vector whose id is divisible by ``every`` against all others, on floor(scale * x); lengths may differ (:func:`top_k`)."""
+    ok = embeddings.where(usable("embedding")).select(F.col("vec_id").alias("id"), scaled("embedding", scale).alias("w"))
     return top_k(ok.where(F.col("id") % every == 0), ok, k)
 
 

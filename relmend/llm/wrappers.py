@@ -2,8 +2,12 @@
 
 A page is a stream of tag and text tokens. Neighbouring repeats of a token run fold into a repeated group; streams of the
 same host are then aligned one after the other: tokens on one side only become optional, texts that differ become slots,
-texts that never differ stay part of the template. A page's text is its article, main or content region without frames, by
-tags and class words alone; only without such a region is it what the alignment with the host's wrapper puts into slots. Tasks infer partial wrappers, and wrappers are merged by the same alignment, host by host.
+texts that never differ stay part of the template. The wrapper's slots and groups then tell where the host keeps its main
+text: from the whole template inwards, as long as one container holds most of what its slots hold over all pages of the
+host. A page's text is what the alignment puts there, without frames and without the template's own text.
+
+Pages of equal streams are first made one, and wrappers meet in groups by a hash of their own, in their own order, so
+the result does not depend on how rows are dealt to tasks.
 """
 
 from __future__ import annotations
@@ -22,17 +26,25 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import StringType, StructField, StructType
 
-from relmend.scratch import keep
+from relmend.llm.names import free
+from relmend.scratch import keep, release
 
 # Fixed values of HTML: elements without content, with raw content, with block layout.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-RAW = frozenset("script style noscript template iframe textarea title xmp svg math select".split())
+RAW = frozenset("script style noscript template iframe textarea title xmp select".split())
 BLOCKS = frozenset("address article aside blockquote body center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 head header hr html li main menu nav ol p pre section summary table tbody td tfoot th thead tr ul".split())
 #: Elements, and words of class, id or role, that hold no main text.
 FRAME_TAGS = frozenset("nav footer aside form head button label dialog menu header script style".split())
 FRAME_WORDS = frozenset("ad ads advert advertisement advertising banner sponsor sponsored promo sidebar comment comments disqus cookie cookies consent notice notices menu nav navbar navigation footer header masthead breadcrumb breadcrumbs share sharing social related newsletter subscribe widget popup modal login".split())
-CONTENT_WORDS = frozenset("content article post entry story main maincontent".split())
-REGIONS = "AMCO"  # article, main, a content class, other
+#: Of these words, those that make a paragraph or an inline element a frame too; the others only do so for containers.
+ALWAYS_WORDS = frozenset("ad ads advert advertisement advertising banner sponsor sponsored promo comment comments disqus cookie cookies".split())
+CONTAINERS = frozenset("html body div section article main table tbody tr td center".split())
+HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
+#: A container is entered while it holds so much of its parent's slots, and the parent's own slots hold at most so little.
+MOST, LITTLE = 0.6, 0.05
+#: Text is the template's own when it is the same on all of at least so many pages, and on so much of the host.
+SEEN, SHARE = 3, 0.5
+GROUP_SIZE = 64
 TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*>?|<(/?)([a-zA-Z][^\s/>]*)((?:\"[^\"]*\"|'[^']*'|[^>\"'])*)>?|[^<]+|<", re.S)
 MARKS = re.compile(r"""\b(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+))""", re.I)
 GROUP, JOINTS, LONGEST = "+", "\x1f\x1e", 16  # a group's label is + and its nesting, then its body joined by that level's joint
@@ -41,7 +53,7 @@ BROADCAST_ROWS, BROADCAST_BYTES = 20_000, 32_000_000
 
 
 def stream(page: str) -> list[tuple[str, str, int]]:
-    """(label, text, block) of each token. A text's label is # and its region; frame regions are ``#-``."""
+    """(label, text, block) of each token. A text's label is ``#``, in a link ``#a``, in a frame ``#-``; a frame's own tag ends in ``!``."""
     out: list[tuple[str, str, int]] = []
     stack: list[tuple[str, str]] = []
     pos, block, size = 0, 0, len(page)
@@ -51,7 +63,7 @@ def stream(page: str) -> list[tuple[str, str, int]]:
         name = m[2]
         if name is None:
             if not (m[0].startswith("<!") or m[0].startswith("<?")):
-                label = "#" + (stack[-1][1] if stack else "O")
+                label = "#" + (stack[-1][1] if stack else "")
                 if out and out[-1][0] == label and out[-1][2] == block:
                     out[-1] = (label, out[-1][1] + m[0], block)
                 elif m[0].strip():
@@ -84,24 +96,23 @@ def stream(page: str) -> list[tuple[str, str, int]]:
                     break
         if name == "br" and out and out[-1][0].startswith("#"):
             out[-1] = (out[-1][0], out[-1][1] + " ", out[-1][2])
-        region = _region(name, m[3], stack[-1][1] if stack else "O")
-        out.append((name + ("!" if region == "-" else ""), "", block))
+        kind = _kind(name, m[3], stack)
+        out.append((name + ("!" if kind == "-" else ""), "", block))
         if name not in VOID and not m[3].endswith("/"):
-            stack.append((name, region))
+            stack.append((name, kind))
     return out
 
 
-def _region(name: str, attributes: str, outer: str) -> str:
-    if outer == "-" or name in FRAME_TAGS and not (name == "header" and outer == "A"):
-        return "-"
-    marks = {w for m in MARKS.finditer(attributes) for w in re.split(r"[^a-z0-9]+", (m[1] or m[2] or m[3] or "").lower())} if attributes else set()
-    if name == "article":
-        return "A"
-    if marks & FRAME_WORDS and name not in ("body", "html", "main"):
+def _kind(name: str, attributes: str, stack: list[tuple[str, str]]) -> str:
+    """``-`` in a frame, ``a`` in a link, else nothing."""
+    outer = stack[-1][1] if stack else ""
+    if outer == "-" or name in FRAME_TAGS and not (name == "header" and any(x == "article" for x, _ in stack)):
         return "-"
-    if name == "main" or "main" in marks:
-        return min(outer, "M", key=REGIONS.index)
-    return min(outer, "C", key=REGIONS.index) if marks & CONTENT_WORDS and name not in ("body", "html") else outer
+    if attributes and name not in ("body", "html", "main", "article"):
+        marks = {w for m in MARKS.finditer(attributes) for w in re.split(r"[^a-z0-9]+", (m[1] or m[2] or m[3] or "").lower())}
+        if marks & (FRAME_WORDS if name in BLOCKS and name != "p" and name not in HEADINGS else ALWAYS_WORDS):
+            return "-"
+    return "a" if name == "a" else outer
 
 
 def group_of(body: list[str]) -> str | None:
@@ -167,7 +178,11 @@ def own(text: str) -> str:
 
 
 class Wrapper:
-    """Items [label, optional, text]: text is the template's own, null in a slot, empty for tags; and the pages seen."""
+    """Items [label, optional, text, chars, seen] and the pages seen.
+
+    ``text`` is the template's own, null in a slot, empty for tags; ``chars`` sums up the text that is neither in a link nor
+    in a frame, over the ``seen`` pages that have the item.
+    """
 
     def __init__(self, items: list[list] | None = None, pages: int = 0):
         self.items, self.pages = items or [], pages
@@ -177,6 +192,20 @@ class Wrapper:
         self.labels = tuple(x[0] for x in self.items)
         self.groups = frozenset(x for x in self.labels if x[0] == GROUP)
         self.cache: dict[tuple[str, ...], list] = {}
+        self._main: tuple[int, int] | None = None
+
+    @classmethod
+    def of(cls, labels: list[str], texts: list[str]) -> Wrapper:
+        """The wrapper of one page."""
+        names, spans = folded(tuple(labels), frozenset())
+        size = lambda a, b: sum(len(texts[t].strip()) for t in range(a, b) if labels[t] == "#")
+        return cls([[x, False, None if x[0] == GROUP else own(texts[a]), size(a, b), 1] for x, (a, b) in zip(names, spans, strict=True)], 1)
+
+    def same(self, other: Wrapper) -> None:
+        """Take in a wrapper of the same labels, item by item, in any order."""
+        for a, b in zip(self.items, other.items, strict=True):
+            a[1:] = _both(a, b)[1:]
+        self.pages += other.pages
 
     def merge(self, other: Wrapper) -> None:
         """Align with another wrapper: what one lacks becomes optional, texts that differ become slots."""
@@ -188,31 +217,22 @@ class Wrapper:
         mine, theirs = ([self._folded(w.items, known) for w in (self, other)])
         ours, yours = [x[0] for x in mine], [x[0] for x in theirs]
         if ours == yours:
-            items = [[a[0], a[1] or b[1], a[2] if a[2] == b[2] else None] for a, b in zip(mine, theirs, strict=True)]
+            items = [_both(a, b) for a, b in zip(mine, theirs, strict=True)]
         else:
             items = []
             for kind, a0, a1, b0, b1 in SequenceMatcher(None, ours, yours, autojunk=False).get_opcodes():
                 if kind == "equal":
-                    items += [[a[0], a[1] or b[1], a[2] if a[2] == b[2] else None] for a, b in zip(mine[a0:a1], theirs[b0:b1], strict=True)]
+                    items += [_both(a, b) for a, b in zip(mine[a0:a1], theirs[b0:b1], strict=True)]
                 else:
-                    items += [[x[0], True, x[2]] for x in mine[a0:a1] + theirs[b0:b1]]
+                    items += [[x[0], True, *x[2:]] for x in mine[a0:a1] + theirs[b0:b1]]
         self.items, self.pages = items, self.pages + other.pages
         self._describe()
 
     @staticmethod
     def _folded(items: list[list], known: frozenset[str]) -> list[list]:
         rows = fold([x[0] for x in items], known)
-        return [items[a] if b - a == 1 and label == items[a][0] else [label, all(x[1] for x in items[a:b]), None] for label, a, b in rows]
-
-    def add(self, labels: list[str], texts: list[str]) -> None:
-        names, spans = folded(tuple(labels), self.groups)
-        if self.pages and names == self.labels:
-            for item, (at, _) in zip(self.items, spans, strict=True):
-                if item[2] and item[2] != own(texts[at]):
-                    item[2] = None
-            self.pages += 1
-            return
-        self.merge(Wrapper([[x, False, None if x[0] == GROUP else own(texts[at])] for x, (at, _) in zip(names, spans, strict=True)], 1))
+        whole = lambda label, part: [label, all(x[1] for x in part), None, sum(x[3] for x in part), max(x[4] for x in part)]
+        return [items[a] if b - a == 1 and label == items[a][0] else whole(label, items[a:b]) for label, a, b in rows]
 
     def place(self, labels: list[str]) -> list[int]:
         """For each token the item it falls on, or -1."""
@@ -229,6 +249,45 @@ class Wrapper:
             self.cache[key] = at
         return self.cache[key]
 
+    def fixed(self, item: int) -> bool:
+        """Whether an item's text is the template's own."""
+        label, _, text, chars, seen = self.items[item]
+        return label == "#" and text is not None and seen >= SEEN and seen >= SHARE * self.pages
+
+    def main(self) -> tuple[int, int]:
+        """First item of the main container and the one after its last."""
+        if self._main is None:
+            size = [0 if self.fixed(i) else x[3] for i, x in enumerate(self.items)]
+            if not sum(size):
+                size = [x[3] for x in self.items]  # pages that are all alike have no slots
+            spans, open_ = [], []
+            direct: dict[int, int] = {-1: 0}
+            heads: dict[int, bool] = {-1: False}
+            for i, label in enumerate(self.labels):
+                inner = next((k for k, name in reversed(open_) if name in CONTAINERS), -1)
+                if size[i]:
+                    direct[inner] += size[i]
+                    heads[inner] |= any(name in HEADINGS for k, name in open_ if k > inner)
+                if label[0] == "/":
+                    at = next((n for n in range(len(open_) - 1, -1, -1) if open_[n][1] == label[1:]), None)
+                    if at is not None:
+                        spans += [(k, i + 1) for k, name in open_[at:] if name in CONTAINERS]
+                        del open_[at:]
+                elif label[0] not in "#+" and label not in VOID and label[-1] != "!" and label not in RAW:
+                    open_.append((i, label))
+                    if label in CONTAINERS:
+                        direct[i], heads[i] = 0, False
+            spans += [(k, len(self.items)) for k, name in open_ if name in CONTAINERS]
+            whole, first = (0, len(self.items)), -1
+            while not heads[first] and direct[first] <= LITTLE * sum(size[whole[0] : whole[1]]):
+                within = [s for s in spans if s != whole and whole[0] <= s[0] and s[1] <= whole[1] and s[0] > first]
+                best = max(within, key=lambda s: (sum(size[s[0] : s[1]]), s[1] - s[0], -s[0]), default=None)
+                if best is None or sum(size[best[0] : best[1]]) < max(1, MOST * sum(size[whole[0] : whole[1]])):
+                    break
+                whole, first = best, best[0]
+            self._main = whole
+        return self._main
+
     def dump(self) -> str:
         return json.dumps([self.pages, self.items])
 
@@ -238,6 +297,10 @@ class Wrapper:
         return cls(items, pages)
 
 
+def _both(a: list, b: list) -> list:
+    return [a[0], a[1] or b[1], a[2] if a[2] == b[2] else None, a[3] + b[3], a[4] + b[4]]
+
+
 def pattern(wrapper: Wrapper) -> str:
     """The wrapper as a regular expression over tokens, for people."""
     show = lambda label: f"( {' '.join(map(show, body_of(label)))} )+" if label[0] == GROUP else label
@@ -245,21 +308,19 @@ def pattern(wrapper: Wrapper) -> str:
 
 
 def main_text(page: str | None, wrapper: Wrapper) -> str:
-    """Blocks of the best region of the page: slots of the wrapper, and in an article or main element fixed texts too."""
+    """The page's texts that fall into the wrapper's main container, without frames and the template's own text, a line a block.
+
+    A token that the wrapper lacks belongs there if those placed before and after it do. A page without any token in the
+    container is read by its own wrapper.
+    """
     tokens = stream(page or "")
-    present = {t[0][1] for t in tokens if t[0][0] == "#" and t[0] != "#-"}
-    best = next((r for r in REGIONS if r in present), None)
-    if best is None:
+    if not any(t[0] in ("#", "#a") for t in tokens):
         return ""
-    inner = REGIONS[: REGIONS.index(best) + 1]
-    at = wrapper.place([t[0] for t in tokens])
+    found = _taken(tokens, wrapper)
+    if not found and wrapper.pages != 1:
+        found = _taken(tokens, Wrapper.of([t[0] for t in tokens], [t[1] for t in tokens]))
     blocks: list[tuple[int, str]] = []
-    for (label, text, block), item in zip(tokens, at, strict=True):
-        if label[0] != "#" or label[1] not in inner:
-            continue
-        fixed = best == "O" and item >= 0 and wrapper.pages > 2 and wrapper.items[item][2] is not None
-        if fixed:
-            continue
+    for block, text in found:
         if blocks and blocks[-1][0] == block:
             blocks[-1] = (block, blocks[-1][1] + text)
         else:
@@ -268,58 +329,97 @@ def main_text(page: str | None, wrapper: Wrapper) -> str:
     return "\n".join(x for x in done if x)
 
 
+def _taken(tokens: list[tuple[str, str, int]], wrapper: Wrapper) -> list[tuple[int, str]]:
+    first, end = wrapper.main()
+    at = wrapper.place([t[0] for t in tokens])
+    inside = lambda item: first <= item < end
+    after, following = [False] * len(tokens), False
+    for k in range(len(tokens) - 1, -1, -1):
+        after[k] = following
+        following = inside(at[k]) if at[k] >= 0 else following
+    out, before = [], False
+    for k, ((label, text, block), item) in enumerate(zip(tokens, at, strict=True)):
+        mine = inside(item) if item >= 0 else before and after[k]
+        before = inside(item) if item >= 0 else before
+        if mine and label in ("#", "#a") and not (item >= 0 and wrapper.fixed(item)):
+            out.append((block, text))
+    return out
+
+
 def host(url: str = "url") -> Column:
     return F.lower(F.coalesce(F.regexp_extract(F.col(url), "^[A-Za-z]+://([^/?#]*)", 1), F.lit("")))
 
 
 def infer(pages: DataFrame, url: str = "url", html: str = "html") -> DataFrame:
-    """(host, wrapper, pages): each task folds its pages, then partial wrappers meet in groups of 16 and at last by host."""
+    """(host, wrapper): pages of equal streams are added up, then different ones meet in groups of about 64 until each host has one."""
 
     def partial(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        found: dict[str, tuple[Wrapper, dict]] = {}
-        rows = lambda: pa.RecordBatch.from_arrays([pa.array(list(found), pa.string()), pa.array([w.dump() for w, _ in found.values()], pa.string())], ["host", "wrapper"])
+        found: dict[tuple[str, tuple[str, ...]], Wrapper] = {}
+
+        def rows() -> pa.RecordBatch:
+            sig = [hashlib.md5("\n".join(labels).encode("utf-8", "surrogatepass")).hexdigest() for _, labels in found]
+            return pa.RecordBatch.from_arrays([pa.array([h for h, _ in found], pa.string()), pa.array(sig, pa.string()), pa.array([w.dump() for w in found.values()], pa.string())], ["host", "sig", "wrapper"])
+
         for batch in batches:
             for h, page in zip(batch.column(0), batch.column(1), strict=True):
                 tokens = stream(page.as_py() or "")
                 if not tokens:
                     continue
-                if len(found) > 10_000:
-                    yield rows()
-                    found.clear()
-                wrapper, _ = found.setdefault(h.as_py(), (Wrapper(), {}))
-                wrapper.add([t[0] for t in tokens], [t[1] for t in tokens])
+                mine = Wrapper.of([t[0] for t in tokens], [t[1] for t in tokens])
+                key = (h.as_py(), mine.labels)
+                if key in found:
+                    found[key].same(mine)
+                else:
+                    if len(found) >= 2_000:
+                        yield rows()
+                        found.clear()
+                    found[key] = mine
         yield rows()
 
-    def merged(group: pd.DataFrame) -> str:
-        out = Wrapper()
-        for text in sorted(group):
-            out.merge(Wrapper.load(text))
+    @F.pandas_udf(StringType())
+    def same(wrappers: pd.Series) -> str:
+        out = Wrapper.load(wrappers.iloc[0])
+        for text in wrappers.iloc[1:]:
+            out.same(Wrapper.load(text))
         return out.dump()
 
-    @F.pandas_udf("string")
+    @F.pandas_udf(StringType())
     def merge(wrappers: pd.Series) -> str:
-        return merged(wrappers)
+        out = Wrapper()
+        for w in sorted(map(Wrapper.load, wrappers), key=lambda w: (-w.pages, w.dump())):
+            out.merge(w)
+        return out.dump()
 
-    rows = pages.select(host(url).alias("host"), F.col(html)).mapInArrow(partial, "host string, wrapper string")
-    some = rows.withColumn("part", F.pmod(F.spark_partition_id(), F.lit(16))).groupBy("host", "part").agg(merge("wrapper").alias("wrapper"))
-    return some.groupBy("host").agg(merge("wrapper").alias("wrapper"))
+    rows = pages.select(host(url).alias("host"), F.col(html)).mapInArrow(partial, "host string, sig string, wrapper string")
+    now = keep(rows.groupBy("host", "sig").agg(same("wrapper").alias("wrapper")).select("host", "wrapper"), "templates")
+    while True:
+        counts = now.groupBy("host").agg(F.count("*").alias("n"))
+        most = counts.agg(F.max("n")).first()[0] or 0
+        if most <= GROUP_SIZE:
+            found = keep(now.groupBy("host").agg(merge("wrapper").alias("wrapper")), "wrappers")
+            release(now)
+            return found
+        part = F.pmod(F.xxhash64("wrapper"), F.ceil(F.col("n") / GROUP_SIZE))
+        last, now = now, keep(now.join(counts, "host").groupBy("host", part.alias("part")).agg(merge("wrapper").alias("wrapper")).select("host", "wrapper"), "templates")
+        release(last)
 
 
 def extract(pages: DataFrame, url: str = "url", html: str = "html", text: str = "text", broadcast_rows: int = BROADCAST_ROWS) -> DataFrame:
     """``pages`` with the main text in column ``text`` (replaced where it exists).
 
-    Null and empty pages, and pages without text outside the frame, give an empty text; a null URL counts as the host "";
-    repeated rows are treated alike; an empty table gives no rows.
+    Null and empty pages, and pages without text outside frames, give an empty text; a null URL counts as the host "";
+    repeated rows are treated alike; an empty table gives no rows; other columns stay, whatever their names.
     """
-    wrappers = keep(infer(pages, url, html), "wrappers").select(F.col("host").alias("_host"), F.col("wrapper").alias("_wrapper"))
-    size = wrappers.agg(F.count("*").alias("n"), F.coalesce(F.sum(F.octet_length("_wrapper")), F.lit(0)).alias("bytes")).first()
     kept = pages.drop(text) if text in pages.columns else pages
+    host_, wrapper_ = free(kept.columns, "host", "wrapper")
+    wrappers = infer(pages, url, html).select(F.col("host").alias(host_), F.col("wrapper").alias(wrapper_))
+    size = wrappers.agg(F.count("*").alias("n"), F.coalesce(F.sum(F.octet_length(wrapper_)), F.lit(0)).alias("bytes")).first()
     known: dict[str, str] | None = None
     if size.n <= broadcast_rows and size.bytes <= BROADCAST_BYTES:
-        known = {r._host: r._wrapper for r in wrappers.collect()}
-        rows = kept.withColumn("_wrapper", host(url))
+        known = {r[0]: r[1] for r in wrappers.collect()}
+        rows = kept.withColumn(wrapper_, host(url))
     else:
-        rows = kept.withColumn("_key", host(url)).join(wrappers, F.col("_key") == F.col("_host"), "left").drop("_key", "_host")
+        rows = kept.withColumn(host_, host(url)).join(wrappers, host_, "left").select(*[F.col(f"`{c}`") for c in kept.columns], wrapper_)
     schema = StructType([*kept.schema.fields, StructField(text, StringType())])
     at = kept.columns.index(html)
 

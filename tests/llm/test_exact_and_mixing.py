@@ -2,6 +2,7 @@ import hashlib
 import re
 from collections import defaultdict
 
+import pytest
 from pyspark.sql import functions as F
 
 from relmend.llm import exact_dedup, mixing
@@ -36,11 +37,27 @@ def test_exact_dedup_keeps_columns_and_null_ids(docs, odd_rows):
 
 
 def test_chunk_store_verifies_its_identifiers(docs, odd_rows):
-    store = exact_dedup.chunk_store(docs(odd_rows)).collect()
+    store = exact_dedup.chunk_store(docs(odd_rows), identifier=exact_dedup.IDENTIFIERS[1]).collect()
     assert all(r.verified and hashlib.sha256(r.payload).digest() == bytes(r.chunk_id) for r in store)
     assert any(r.n_refs > 1 for r in store)
 
 
+def test_identifiers_that_collide_are_found_out(docs, odd_rows):
+    weak = lambda chunk: b"%d" % (len(chunk) % 2)
+    rows = [*odd_rows, (9, "a  b"), (10, "a\tb"), (11, "xyz"), (13, "xyz")]
+    want = sorted(map(str, exact_dedup.exact_groups(docs(rows)).collect()))
+    assert any(not r.verified for r in exact_dedup.chunk_store(docs(rows), identifier=weak).collect())
+    assert sorted(map(str, exact_dedup.exact_groups(docs(rows), identifiers=(weak, exact_dedup.IDENTIFIERS[1])).collect())) == want
+    with pytest.raises(ValueError):
+        exact_dedup.exact_groups(docs(rows), identifiers=(weak,))
+
+
+def test_mixing_takes_any_column_names(spark):
+    frame = spark.createDataFrame([(i, "a b c", f"s{i % 2}", i, "t") for i in range(20)], "doc_id long, text string, source string, mix_size long, mix_source string")
+    out = mixing.mix(frame)
+    assert out.columns == frame.columns and all(r.mix_size == r.doc_id and r.mix_source == "t" for r in out.collect())
+
+
 def _filled(sizes, weights, budget, cap):
     target = {s: 0.0 for s in sizes}
     left, pool = budget * sum(sizes.values()), set(sizes)

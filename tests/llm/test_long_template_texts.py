@@ -7,7 +7,7 @@ def test_texts_that_differ_late_are_slots():
     one, other = wrappers.Wrapper(), wrappers.Wrapper()
     for n, page in enumerate(pages):
         tokens = wrappers.stream(page)
-        (one if n < 2 else other).add([t[0] for t in tokens], [t[1] for t in tokens])
+        (one if n < 2 else other).merge(wrappers.Wrapper.of([t[0] for t in tokens], [t[1] for t in tokens]))
     one = wrappers.Wrapper.load(one.dump())
     one.merge(wrappers.Wrapper.load(other.dump()))
     for n, page in enumerate(pages):

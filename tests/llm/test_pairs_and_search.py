@@ -112,6 +112,16 @@ def test_top_k_matches_brute_force(spark):
     assert topk.top_k_digest(frame.limit(0)).count() == 0
 
 
+def test_vectors_of_any_length_take_part(spark):
+    rows = [(i, [((i * 7 + k) % 11 - 5) / 8 for k in range(1 + i % 4)]) for i in range(120)] + [(200, []), (300, None)]
+    frame = spark.createDataFrame(rows, "vec_id long, embedding array<float>").repartition(3)
+    got = {(r.query_id, r.rank): (r.vec_id, r.score) for r in topk.top_k_digest(frame).collect()}
+    good = {i: [int(np.floor(1024 * x)) for x in v] for i, v in rows if v is not None}
+    for q in (0, 100, 200):
+        order = sorted((-sum(a * b for a, b in zip(good[q], good[c], strict=False)), c) for c in good if c != q)
+        assert [got[q, n] for n in range(1, 11)] == [(c, -s) for s, c in order[:10]]
+
+
 def test_accumulation_in_blocks(spark, monkeypatch):
     monkeypatch.setattr(topk, "QUERIES", 3)
     monkeypatch.setattr(topk, "CANDIDATES", 40)

@@ -1,3 +1,4 @@
+import random
 import re
 import zlib
 
@@ -80,6 +81,39 @@ def test_vector_bins_keep_every_limit():
         packing.pack_examples([("a", 11, 1, 0)], 10, 1, 10)
 
 
+def test_all_three_limits_hold_in_every_sequence(spark, words):
+    rows = [(i, " ".join(words(i * 37 % 900, i)), " ".join(words(i * 53 % 700, 1000 + i))) for i in range(150)] + [(500, None, None), (501, "", " ".join(words(9000, 5))), (502, " ".join(words(9000, 6)), None)]
+    frame = spark.createDataFrame(rows, "doc_id long, prompt string, answer string").repartition(2)
+    pieces = packing.pack_instructions(frame, segments=5, loss_tokens=700).collect()
+    bpe = packing.encoder(*packing.default_tokenizer())
+    sequences, got = {}, {}
+    for p in sorted(pieces, key=lambda p: (p.doc_id, p.start)):
+        assert p.start == len(got.setdefault(p.doc_id, []))
+        got[p.doc_id] += p.ids
+        sequences.setdefault(p.sequence_id, []).append(p)
+    quiet = {i: len(bpe.encode_ordinary(a or "")) for i, a, _ in rows}
+    assert got == {i: [*bpe.encode_ordinary(a or ""), *bpe.encode_ordinary(b or ""), 1] for i, a, b in rows}
+    for parts in sequences.values():
+        parts.sort(key=lambda p: p.offset)
+        n = sum(p.length for p in parts)
+        assert [p.offset for p in parts] == np.cumsum([0, *(p.length for p in parts)])[:-1].tolist()
+        assert len(parts) <= 5 and n <= 2048 and (n == 2048 or n & (n - 1) == 0)
+        assert sum(max(0, p.start + p.length - max(p.start, quiet[p.doc_id])) for p in parts) <= 700
+
+
+def test_bins_of_the_heuristic_survive():
+    packer = packing.Packer(0, 1000, 64, 1000)
+    rnd = np.random.default_rng(8)
+    for i in range(600):
+        packer.put(i, np.arange(int(rnd.integers(20, 600)), dtype=np.uint32))
+    packer.flush(True)
+    whole = sum(start == 0 and len(ids) == total for _, start, ids, total, _, _ in packer.out)
+    full = sum(1 for q in {o[4] for o in packer.out} if sum(len(o[2]) for o in packer.out if o[4] == q) == 1000)
+    assert whole >= 0.85 * 600 and full >= len({o[4] for o in packer.out}) - 10
+    with pytest.raises(ValueError):
+        packing.Packer(0, 10, 0, 10)
+
+
 def test_segment_limit_with_tiny_documents(docs):
     pieces = packing.pack_texts(docs([(i, "") for i in range(1000)]).coalesce(1), segments=8).collect()
     sizes = {}
@@ -138,10 +172,10 @@ def test_alignment_makes_slots_options_and_groups():
     w = wrappers.Wrapper()
     for k, name in ((1, "a"), (3, "b"), (2, "c")):
         tokens = wrappers.stream(f"<div><h1>{name}</h1><ul>{'<li>x</li>' * k}</ul>{'<i>new</i>' if k == 2 else ''}</div><b>same</b>")
-        w.add([t[0] for t in tokens], [t[1] for t in tokens])
+        w.merge(wrappers.Wrapper.of([t[0] for t in tokens], [t[1] for t in tokens]))
     shown = wrappers.pattern(w)
-    assert "( li #O /li )+" in shown and "( i )? ( #O )? ( /i )?" in shown
-    assert [x[2] for x in w.items if x[0] == "#O"] == [None, "new", "same"]
+    assert "( li # /li )+" in shown and "( i )? ( # )? ( /i )?" in shown
+    assert [x[2] for x in w.items if x[0] == "#"] == [None, "new", "same"]
     back = wrappers.Wrapper.load(w.dump())
     assert back.items == w.items and back.pages == 3
 
@@ -151,6 +185,61 @@ def test_page_texts_are_whole(spark, sf):
         assert r.n_chars == len(r.text) and r.text and "track(" not in r.text and "©" not in r.text
 
 
+def _generated(rnd):
+    """(host, page, text) of hosts with templates of their own, without an article element and with unlisted class names."""
+    word = lambda: "".join(rnd.choice("abcdefghij") for _ in range(rnd.randrange(3, 9)))
+    say = lambda n: " ".join(word() for _ in range(n))
+    for h in range(6):
+        notice, brand, deep = say(9), say(2), h % 3
+        for n in range(30):
+            parts, want = [], []
+            for k in range(1 + rnd.randrange(6)):
+                kind = rnd.choice("pppult")
+                if kind == "p":
+                    x = say(12 + rnd.randrange(30))
+                    parts.append(f"<p>{x[:20]}<b>{x[20:40]}</b>{x[40:]}")
+                    want.append(" ".join(x.split()))
+                elif kind == "u":
+                    row = [say(4) for _ in range(2 + rnd.randrange(3))]
+                    parts.append("<ul>" + "".join(f"<li>{x}</li>" for x in row) + "</ul>")
+                    want += row
+                elif kind == "l":
+                    x, y = say(5), say(6)
+                    parts.append(f"<p>{x} <math><mi>{y}</mi></math> <a href='/z'>link</a></p>")
+                    want.append(f"{x} {y} link")
+                else:
+                    x = say(7)
+                    parts.append(f"<p class='share'>{x}</p>")
+                    want.append(x)
+            title = say(4)
+            menu = "".join(f"<a href='/{k}'>{word()}</a>" for k in range(3 + rnd.randrange(4)))
+            extra = f"<div class='zq{n}'><span>{brand}</span></div>" if rnd.random() < 0.3 else ""
+            body = f"<div class='x{h}'>{'<div>' * deep}<h2>{title}</h2><p>{notice}</p>{''.join(parts)}{'</div>' * deep}</div>"
+            yield f"h{h}.example.org", f"<html><body><div class='top'>{menu}</div><div><span>{brand}</span></div>{extra}{body}<div class='end'>{brand} {word()}</div></body></html>", "\n".join([title, *want])
+
+
+def test_wrappers_find_the_text_of_generated_hosts(spark):
+    rnd = random.Random(4)
+    rows = [(i, f"http://{h}/{i}", page, text, h) for i, (h, page, text) in enumerate(_generated(rnd))]
+    frame = spark.createDataFrame(rows, "page_id long, url string, html string, wrapper string, _host string")
+    found = [{r.page_id: r.text for r in wrappers.extract(frame.repartition(n)).collect()} for n in (1, 3, 7)]
+    assert found[0] == found[1] == found[2]  # however rows are dealt
+    assert sum(found[0][i] == text for i, _, _, text, _ in rows) >= 0.97 * len(rows)
+    alone = {i: wrappers.main_text(page, wrappers.Wrapper()) for i, _, page, _, _ in rows}
+    assert sum(alone[i] == text for i, _, _, text, _ in rows) < 0.2 * len(rows)  # without its host's wrapper a page shows no template
+    out = wrappers.extract(frame, broadcast_rows=0)
+    assert out.columns == [*frame.columns, "text"] and {r.page_id: r.text for r in out.collect()} == found[0]
+
+
+def test_hosts_of_many_templates_are_merged_in_rounds(spark, monkeypatch):
+    monkeypatch.setattr(wrappers, "GROUP_SIZE", 2)
+    rows = [(n, "http://a.org/", "<body><div><p>menu</p></div><div>" + "".join(f"<{t}>{t} {n} of this page</{t}>" for k, t in enumerate(("h1", "p", "pre", "ul", "dl")) if n >> k & 1) + "</div></body>") for n in range(32)]
+    frame = spark.createDataFrame(rows, "page_id long, url string, html string")
+    assert wrappers.infer(frame).count() == 1
+    got = {r.page_id: r.text for r in wrappers.extract(frame.repartition(5)).collect()}
+    assert sum(got[n] == "\n".join(f"{t} {n} of this page" for k, t in enumerate(("h1", "p", "pre", "ul", "dl")) if n >> k & 1) for n in range(32)) >= 30
+
+
 def _records(spark, rows):
     return spark.createDataFrame(rows, "record_id long, url string, at long, status int, headers map<string,string>")
 
