@@ -9,6 +9,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType
 
 from relmend.functions.pdf import Z99
 from relmend.operators.models import Linear, features, fit_linear, neighbor_average, training_rows
@@ -74,7 +75,7 @@ def divergences(m1: np.ndarray, s1: np.ndarray, m2: np.ndarray, s2: np.ndarray)
     return np.where((m1 == m2) & (s1 == s2), 0.0, (term(p) + term(q)).sum(axis=1) / 2)
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def gaussian_js(m1: pd.Series, s1: pd.Series, m2: pd.Series, s2: pd.Series) -> pd.Series:
     """:func:`divergences` of whole Arrow batches, a few thousand rows at a time; null where an input is."""
     columns = [x.to_numpy(float, na_value=np.nan) for x in (m1, s1, m2, s2)]
