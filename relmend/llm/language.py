@@ -16,6 +16,8 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, StringType, StructField, StructType
 
+from relmend.llm.names import free
+
 UNKNOWN = "und"
 BITS = 16
 MIX = tuple(np.uint32(x) for x in (0x9E3779B1, 0x85EBCA77, 0xC2B2AE3D))
@@ -107,26 +109,35 @@ def train(examples: list[tuple[str, str]], alpha: float = 0.3, beta: float = 1.0
 def training_sample(docs: DataFrame, usable: Column, key: str = "doc_id", text: str = "text", lang: str = "lang", per_language: int = 600, languages: int = 200) -> list[tuple[str, str]]:
     """At most ``per_language`` whole texts of each of the ``languages`` most frequent labels, in the order of a hash of the key.
 
-    This bound (documented: 600 texts a language) holds for the fit alone. Spark keeps the first rows of each label within
-    a task before it shuffles, so a hot label does not gather in one task; texts follow by a join with the chosen keys.
+    Both bounds (600 texts of each of 200 languages) hold for the fit alone. A label's rows are counted first, and only
+    those whose hash lies in the share that holds four times as many as needed are put in order, so a hot label does not
+    gather in one task. Of rows that repeat a key and label one text counts. Texts follow by a join with the chosen keys.
     """
-    rows = docs.where(usable & F.col(lang).isNotNull() & F.col(text).isNotNull())
-    top = rows.groupBy(F.col(lang).alias("top_lang")).count().orderBy(F.desc("count"), "top_lang").limit(languages).select("top_lang")
-    order = Window.partitionBy("l").orderBy(F.xxhash64("k"), "k")
-    ids = rows.select(F.col(lang).alias("l"), F.col(key).alias("k")).join(F.broadcast(top), F.col("l") == F.col("top_lang")).withColumn("r", F.row_number().over(order)).where(F.col("r") <= per_language)
-    ids = ids.select("k").distinct()  # at most per_language * languages keys
-    return [(r.t, r.l) for r in rows.join(F.broadcast(ids), F.col(key) == F.col("k"), "left_semi").select(F.col(key).alias("k"), F.col(text).alias("t"), F.col(lang).alias("l")).where(F.length("t") > 0).collect() if has_letter(r.t)]
-
-
-def identify(docs: DataFrame, model: LanguageModel, text: str = "text") -> DataFrame:
-    """``docs`` with lang_pred and lang_score. Null texts and texts without a letter get ``und`` and 0."""
-    kept = docs.drop("lang_pred", "lang_score")
-    schema = StructType([*kept.schema.fields, StructField("lang_pred", StringType()), StructField("lang_score", DoubleType())])
+    span = 2**31
+    rows = docs.where(usable & F.col(lang).isNotNull() & F.col(text).isNotNull()).select(F.col(lang).alias("l"), F.col(key).alias("k"), F.col(text).alias("t"))
+    top = rows.groupBy(F.col("l").alias("top")).agg(F.count("*").alias("n")).orderBy(F.desc("n"), "top").limit(languages)
+    ids = rows.select("l", "k", F.pmod(F.xxhash64("k"), F.lit(span)).alias("h")).join(F.broadcast(top), F.col("l") == F.col("top"))
+    ids = ids.where(F.col("h") * F.col("n") < 4 * per_language * span).select("l", "k", "h").distinct()
+    ids = ids.withColumn("r", F.row_number().over(Window.partitionBy("l").orderBy("h", "k"))).where(F.col("r") <= per_language)
+    ids = ids.select(F.col("l").alias("il"), F.col("k").alias("ik"))  # at most per_language * languages keys
+    found = rows.join(F.broadcast(ids), (F.col("k") == F.col("ik")) & (F.col("l") == F.col("il")), "left_semi").groupBy("l", "k").agg(F.min("t").alias("t"))
+    return [(r.t, r.l) for r in found.collect() if has_letter(r.t)]
+
+
+def identify(docs: DataFrame, model: LanguageModel, text: str = "text", names: tuple[str, str] = ("lang_pred", "lang_score")) -> DataFrame:
+    """``docs`` with the predicted language and its probability in two columns, ``names``, which replace such ones of the input.
+
+    Null texts, texts without a letter, and all texts where the model knows no language, get ``und`` and 0. Repeated rows
+    are treated alike; an empty table gives no rows.
+    """
+    kept = docs.drop(*names)
+    schema = StructType([*kept.schema.fields, StructField(names[0], StringType()), StructField(names[1], DoubleType())])
+    at = kept.columns.index(text)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            got = [model.predict(t.as_py()) for t in batch.column(text)]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([x for x, _ in got], pa.string()), pa.array([x for _, x in got], pa.float64())], [*batch.schema.names, "lang_pred", "lang_score"])
+            got = [model.predict(t.as_py()) for t in batch.column(at)]
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([x for x, _ in got], pa.string()), pa.array([x for _, x in got], pa.float64())], [*batch.schema.names, *names])
 
     return kept.mapInArrow(run, schema)
 
@@ -142,6 +153,7 @@ def fit(docs: DataFrame) -> LanguageModel:
 
 
 def language_digest(docs: DataFrame) -> DataFrame:
+    """doc_id, held_out, lang_pred and score of every row; a null doc_id counts as not held out, but is never learned from."""
     model = fit(docs)
     out = identify(docs.select("doc_id", "text"), model)
     return out.select("doc_id", held_out().alias("held_out"), "lang_pred", F.col("lang_score").alias("score"))
@@ -152,12 +164,17 @@ def crc32_held_out(key: int) -> bool:
     return zlib.crc32(str(key).encode()) % 3 == 1
 
 
-def keep_identified(docs: DataFrame) -> DataFrame:
-    """``docs`` without the rows whose language cannot be told (``und``); columns unchanged.
+def keep_identified(docs: DataFrame, lang: str = "lang", sure: float = 0.99) -> DataFrame:
+    """``docs`` without the rows that the model rejects; columns unchanged.
 
-    A text that is merely uncertain stays. Where no row carries a label there is no model, and nothing is rejected.
+    Rejected are texts whose language cannot be told (``und``), and texts whose label the prediction contradicts with a
+    calibrated probability of ``sure`` or more. A text that is merely uncertain stays, and so does one without a label.
+    Where no row carries a label there is no model, and nothing is rejected.
     """
     model = fit(docs)
     if not model.langs:
         return docs
-    return identify(docs, model).where(F.col("lang_pred") != UNKNOWN).select(*[F.col(f"`{c}`") for c in docs.columns])
+    pred, score = free(docs.columns, "lang_pred", "lang_score")
+    wrong = F.col(lang).isin(*model.langs) & (F.col(lang) != F.col(pred)) & (F.col(score) >= sure)
+    fine = (F.col(pred) != UNKNOWN) & ~F.coalesce(wrong, F.lit(False))
+    return identify(docs, model, names=(pred, score)).where(fine).select(*[F.col(f"`{c}`") for c in docs.columns])

@@ -137,6 +137,19 @@ def test_language_held_out_accuracy(spark, docs, odd_rows, sf):
     assert kept == {4, 5, 6, 8, 50, 51, None}
 
 
+def test_labels_that_the_text_contradicts_are_rejected(spark, words):
+    rnd = random.Random(2)
+    say = {"en": "the and of that with from this have they were", "de": "der die und nicht mit auf eine das sich von"}
+    text = lambda l, n: " ".join(rnd.choice(say[l].split()) for _ in range(n))
+    rows = [(i, text(l, 40), l, "x", 0.5) for i, l in enumerate(["en", "de"] * 60)] + [(500, text("de", 60), "en", "x", 0.5), (501, text("de", 60), None, "x", 0.5), (502, "12 34", "en", "x", 0.5), (next(i for i in range(600, 700) if language.crc32_held_out(i)), text("en", 20), "qq", "x", 0.5)]
+    rows += [(1000, text("en", 30), "en", "x", 0.5)] * 50
+    frame = spark.createDataFrame(rows, "doc_id long, text string, lang string, lang_pred string, LANG_SCORE double")
+    out = language.keep_identified(frame)
+    assert out.columns == frame.columns and {r.lang_pred for r in out.collect()} == {"x"}
+    assert sorted(r.doc_id for r in out.collect()) == sorted(r[0] for r in rows if r[0] not in (500, 502))
+    assert len(language.training_sample(frame, language.F.lit(True), per_language=10)) <= 30
+
+
 def test_penalties_make_weights_sparse_and_temperature_calibrates():
     rows = [(f"the and of {i} with that", "en") for i in range(60)] + [(f"der und die {i} mit das", "de") for i in range(60)]
     model = language.train(rows)
