@@ -21,6 +21,8 @@ from relmend.scratch import keep, release
 LEAST, MOST, BITS = 256, 8192, 10
 #: Bytes of distinct chunks that a task holds before it sends them on.
 HELD = 16_000_000
+#: Up to so many ids of documents with a partner are broadcast (8 bytes each); beyond it that join is shuffled.
+BROADCAST_IDS = 500_000
 Identifier = Callable[[bytes], bytes]
 SPACE = b" \t\n\x0b\x0c\r"
 GEAR = np.random.default_rng(20240601).integers(0, 2**32, 256, dtype=np.uint32)
@@ -128,9 +130,11 @@ def exact_groups(docs: DataFrame, key: str = "doc_id", text: str = "text", ident
         groups = groups.select(F.substring("recipe", 1, 2**31 - 1).alias("g_recipe"), "keep_id", "group_size")
         out = keep(facts.join(groups, facts["recipe"] == groups["g_recipe"], "left").drop("recipe", "g_recipe"), "grouped")
         release(facts)
-        ids = out.where("group_size > 1").select(F.col("doc_id").alias("g_id")).distinct()
-        shared = docs.join(ids, docs[key].cast("long").eqNullSafe(ids["g_id"]), "left_semi")
-        if chunk_store(shared, text, identifier).where(~F.col("verified")).isEmpty():
+        ids = keep(out.where("group_size > 1").select(F.col("doc_id").alias("g_id")).distinct(), "shared")
+        shared = docs.join(F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids, docs[key].cast("long").eqNullSafe(ids["g_id"]), "left_semi")
+        fine = chunk_store(shared, text, identifier).where(~F.col("verified")).isEmpty()
+        release(ids)
+        if fine:
             break
         release(out)
     else:

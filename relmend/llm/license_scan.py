@@ -1,8 +1,9 @@
 """Licence scan by a positional index of rare tokens.
 
-Templates are word lists with mandatory key phrases. The index keeps, for each template, the positions of its words of
-highest inverse document frequency, counted over all documents. A file looks up the words it holds, each hit votes for the
-place where the template would begin, and a template stands where its phrase's words follow each other. Key phrases decide.
+Templates are word lists with mandatory key phrases. The index keeps the positions of every template's words, by inverse
+document frequency, counted over all documents. Of a template that a file can hold, the file looks up those of its own words
+that are rarest; each hit votes for the place where the template would begin, and a template stands where enough of its words
+follow each other. Key phrases decide.
 """
 
 from __future__ import annotations
@@ -16,24 +17,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from relmend.llm.licences import TEMPLATES
+
 # Bytes that are no word characters after A-Z is lower-cased, and the phrases with their labels.
 DELIMITERS = bytes([*range(0x00, 0x30), *range(0x3A, 0x61), *range(0x7B, 0x80)])
 BASE = {"cc by": "cc-by", "general public license": "gpl", "all rights reserved": "reserved"}
-#: More templates: label to (words, key phrases that must stand in the file).
-TEMPLATES = {
-    "mit": ("released under the mit license", ("mit license",)),
-    "apache-2.0": ("licensed under the apache license version 2 0", ("apache license",)),
-    "gpl-3.0": ("this work is licensed under the gnu general public license version 3", ("general public license", "version 3")),
-    "gpl-2.0": ("licensed under the gnu general public license version 2", ("general public license", "version 2")),
-    "lgpl": ("licensed under the gnu lesser general public license", ("lesser general public license",)),
-    "agpl": ("licensed under the gnu affero general public license", ("affero general public license",)),
-    "mpl-2.0": ("this source code form is subject to the terms of the mozilla public license v 2 0", ("mozilla public license",)),
-    "bsd": ("redistribution and use in source and binary forms with or without modification are permitted", ("redistribution and use",)),
-    "cc-by-4.0": ("licensed under cc by 4 0", ("cc by 4 0",)),
-    "cc-by-sa": ("licensed under cc by sa", ("cc by sa",)),
-    "cc0": ("dedicated to the public domain under cc0", ("cc0",)),
-    "copyright": ("copyright all rights reserved", ("copyright", "all rights reserved")),
-}
 ANCHORS = 3
 ENOUGH = 0.75
 
@@ -56,7 +44,7 @@ def words(text: str | None) -> list[bytes]:
 
 def library(base: Mapping[str, str] = BASE, more: Mapping[str, tuple[str, tuple[str, ...]]] = TEMPLATES) -> list[Template]:
     rows = [Template(label, tuple(words(p)), (tuple(words(p)),), True) for p, label in base.items()]
-    return rows + [Template(label, tuple(words(t)), tuple(tuple(words(k)) for k in keys), False) for label, (t, keys) in more.items()]
+    return rows + [Template(name.split("/")[0], tuple(words(t)), tuple(tuple(words(k)) for k in keys), False) for name, (t, keys) in more.items()]
 
 
 def document_frequencies(docs: DataFrame, vocabulary: frozenset[bytes], text: str = "text") -> tuple[int, Counter]:
@@ -75,33 +63,42 @@ def document_frequencies(docs: DataFrame, vocabulary: frozenset[bytes], text: st
 
 
 class RareTokenIndex:
-    """Postings of each template's rarest words: word to (template, position)."""
+    """Postings of the templates' words: for each template its words from rare to frequent, with their positions."""
 
     def __init__(self, templates: list[Template], n_docs: int, df: Mapping[bytes, int], anchors: int = ANCHORS):
-        self.templates = templates
-        self.postings: dict[bytes, list[tuple[int, int]]] = defaultdict(list)
+        self.templates, self.anchors = templates, anchors
         idf = lambda w: math.log((n_docs + 1) / (df.get(w, 0) + 1))
-        for t, template in enumerate(templates):
-            order = sorted(range(len(template.words)), key=lambda p: (-idf(template.words[p]), p))
-            for p in order[: 1 if template.base else anchors]:
-                self.postings[template.words[p]].append((t, p))
-        self.rare = frozenset(self.postings)
+        self.postings: list[list[tuple[bytes, list[int]]]] = []
+        for template in templates:
+            at: dict[bytes, list[int]] = defaultdict(list)
+            for p, w in enumerate(template.words):
+                at[w].append(p)
+            self.postings.append(sorted(at.items(), key=lambda x: (-idf(x[0]), x[0])))
+        self.vocabulary = frozenset(w for template in templates for w in template.words)
+
+    def _looked_up(self, present: set[bytes]) -> dict[bytes, list[tuple[int, list[int]]]]:
+        """Of each template that the words at hand can fill far enough, the rarest of them; of a base phrase its rarest word."""
+        out: dict[bytes, list[tuple[int, list[int]]]] = defaultdict(list)
+        for t, (template, postings) in enumerate(zip(self.templates, self.postings, strict=True)):
+            least = len(template.words) if template.base else ENOUGH * len(template.words)
+            if sum(len(at) for w, at in postings if w in present) >= least:
+                for w, at in [x for x in postings if x[0] in present][: 1 if template.base else self.anchors]:
+                    out[w].append((t, at))
+        return out
 
     def scan(self, text: str | None) -> dict:
         """n_words, places of base phrases with their labels, labels that the key phrases confirm, and the best score."""
         row = words(text)
         out = {"n_words": len(row), "starts": [], "base": set(), "labels": set(), "score": 0.0, "spans": []}
-        present = self.rare.intersection(row)
-        if not present:
-            return out
         votes: dict[int, Counter] = defaultdict(Counter)
-        for word in present:
+        for word, postings in self._looked_up(self.vocabulary.intersection(row)).items():
             at = -1
             try:
                 while True:
                     at = row.index(word, at + 1)
-                    for t, p in self.postings[word]:
-                        votes[t][at - p] += 1
+                    for t, places in postings:
+                        for p in places:
+                            votes[t][at - p] += 1
             except ValueError:
                 pass
         n = len(row)
@@ -121,7 +118,8 @@ class RareTokenIndex:
                 if share < ENOUGH:
                     continue
                 first, end = max(0, start), max(0, start) + len(template.words)
-                span = row[first:end]
+                slack = len(template.words) // 8  # a word put in or left out shifts what stands before it
+                span = row[max(0, first - slack) : end + slack]
                 if all(any(tuple(span[i : i + len(k)]) == k for i in range(len(span))) for k in template.keys):
                     out["labels"].add(template.label)
                     out["spans"].append((template.label, first, end))

@@ -41,6 +41,17 @@ def test_license_labels_need_their_key_phrases(docs):
     assert license_scan.scan_licenses(docs([])).count() == 0
 
 
+def test_whole_licence_texts_are_found_where_words_differ(docs):
+    from relmend.llm.licences import TEMPLATES
+
+    mit, bsd = TEMPLATES["mit/text"][0], TEMPLATES["bsd/2-clause"][0]
+    changed = mit.replace("Software", "Program", 3).replace("documentation files", "papers and files")
+    rows = [(1, f"Copyright 2020 someone\n\n{mit}\n\ncode"), (2, f"{changed}\n{bsd}"), (3, mit.replace("hereby granted", "not granted")), (4, " ".join(sorted(mit.split())))]
+    got = {r.doc_id: r for r in license_scan.scan_licenses(docs(rows)).collect()}
+    assert got[1].labels == "mit" and got[1].spans[0].first == 3 and got[1].score == 1.0
+    assert got[2].labels == "bsd,mit" and got[3].labels == "" and got[4].labels == ""
+
+
 def test_packing_round_trip(docs, odd_rows, words):
     public = pytest.importorskip("relmend._tokenizer_assets")
     from tokenizers import Tokenizer
