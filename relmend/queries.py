@@ -22,6 +22,8 @@ from relmend.sources.tables import read_table
 from relmend.streaming import monitor
 
 THIRD, CORRUPT = 1 / 3, 0.15
+#: (missing, corrupt) shares of all readings: with a third missing, 0.4, 0.5 and 0.6 are 60, 75 and 90% of the known values.
+SENSOR_LEVELS = ((0.1, 0.0), (THIRD, 0.15), (THIRD, 0.4), (THIRD, 0.5), (THIRD, 0.6))
 Query = Callable[[SparkSession, str], DataFrame]
 
 
@@ -299,7 +301,7 @@ def sensor_levels(spark: SparkSession, folder: str) -> DataFrame:
     """Error of the meters by level of missing and corrupt values, beside the mean imputer's."""
     grid, out = carriers.meters(spark, folder), None
     grid = carriers.Grid(keep(grid.reading, "reading"), keep(grid.links, "links"), grid.template)
-    for cleared, corrupt in ((0.1, 0.0), (THIRD, 0.15), (THIRD, 0.4)):
+    for cleared, corrupt in SENSOR_LEVELS:
         result, base, truth = _sensor(spark, grid, corrupt, cleared)
         e = measures.error(linear.long_values(result), truth).select("attr", "mae", "sd", "n").join(measures.error(base, truth).select("attr", F.col("mae").alias("baseline_mae")), "attr").withColumns({"cleared": F.lit(cleared), "corrupt": F.lit(corrupt)})
         out = e if out is None else out.unionByName(e)
@@ -342,10 +344,17 @@ def neighbor_average(spark: SparkSession, folder: str) -> DataFrame:
 
 
 def price_strip_error(spark: SparkSession, folder: str) -> DataFrame:
+    """Mean distance of a part from its neighbours' average, and from the average of all, in whole cents divided once."""
     g = carriers.price_strip(spark, folder)
-    rows = g.reading.join(models.neighbor_average(g.reading, g.links, ("a1", "a2")), "nid").where("k > 0").crossJoin(F.broadcast(g.reading.agg(F.avg("a1").alias("m1"), F.avg("a2").alias("m2"))))
-    each = F.explode(F.array(*[F.struct(F.lit(f"a{i}").alias("attr"), F.abs(F.col(f"a{i}") - F.col(f"nbr_a{i}")).alias("e"), F.abs(F.col(f"a{i}") - F.col(f"m{i}")).alias("b")) for i in (1, 2)])).alias("x")
-    return _r(rows.select(each).select("x.*").groupBy("attr").agg(F.avg("e").alias("mae"), F.avg("b").alias("baseline_mae")), mae=4, baseline_mae=4)
+    cents = g.reading.select("nid", *[F.round(F.col(a) * 100).cast("long").alias(a) for a in ("a1", "a2")])
+    around = g.links.join(cents.withColumnRenamed("nid", "src_nid"), "src_nid").groupBy(F.col("dst_nid").alias("nid")).agg(F.sum("a1").alias("s1"), F.sum("a2").alias("s2"), F.count("*").alias("k"))
+    whole = cents.agg(F.sum("a1").alias("t1"), F.sum("a2").alias("t2"), F.count("*").alias("n"))
+    rows = cents.join(around, "nid").crossJoin(F.broadcast(whole))  # one row on the right
+    # distances times k and 60 (the least common multiple of 1 to 6), and times n, are whole numbers
+    each = F.explode(F.array(*[F.struct(F.lit(f"a{i}").alias("attr"), (F.abs(F.col(f"a{i}") * F.col("k") - F.col(f"s{i}")) * (60 / F.col("k"))).cast("long").alias("e"), F.abs(F.col(f"a{i}") * F.col("n") - F.col(f"t{i}")).cast("decimal(38,0)").alias("b"), "n") for i in (1, 2)])).alias("x")
+    sums = rows.select(each).select("x.*").groupBy("attr").agg(F.sum("e").alias("e"), F.sum("b").alias("b"), F.count("*").alias("m"), F.first("n").alias("n"))
+    share = lambda top, bottom: F.floor((top * 2 + bottom) / (bottom * 2)).cast("long") / F.lit(100.0)
+    return sums.select("attr", share(F.col("e").cast("decimal(38,0)"), (F.col("m") * 60).cast("decimal(20,0)")).alias("mae"), share(F.col("b"), (F.col("m") * F.col("n")).cast("decimal(20,0)")).alias("baseline_mae"))
 
 
 def _regressed(rows: DataFrame, pairs: dict[str, tuple[str, str]], slope: bool = True) -> DataFrame:

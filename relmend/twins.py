@@ -128,8 +128,11 @@ SQL: dict[str, str] = {
     "pseudo_loglik": over(LINEAGE, models("clean"), select="SELECT 'age' AS edge_id, round(sum(n * ln(p)), 4) AS loglik, CAST(sum(n) AS BIGINT) AS n FROM ha UNION ALL SELECT 'gen', round(sum(n * ln(p)), 4), CAST(sum(n) AS BIGINT) FROM hg"),
     "order_cadence_hist": over("o AS (SELECT o_orderkey AS eid, (year(o_orderdate) - 1995) * 12 + month(o_orderdate) - 1 AS born, lag((year(o_orderdate) - 1995) * 12 + month(o_orderdate) - 1, 1) OVER w AS p1, lag((year(o_orderdate) - 1995) * 12 + month(o_orderdate) - 1, 2) OVER w AS p2 FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey))",
         "d AS (SELECT born - p1 AS bin FROM o UNION ALL SELECT born - p2 FROM o)", select="SELECT bin, count(*) AS n, round(count(*) / sum(count(*)) OVER (), 6) AS p FROM d WHERE bin BETWEEN 0 AND 80 GROUP BY bin"),
-    "price_strip_error": over("p AS (SELECT a.p_partkey, avg(b.p_retailprice) AS n1, avg(b.p_size) AS n2, any_value(a.p_retailprice) AS a1, any_value(a.p_size) AS a2 FROM part a JOIN part b ON b.p_partkey BETWEEN a.p_partkey - 3 AND a.p_partkey + 3 AND a.p_partkey <> b.p_partkey GROUP BY a.p_partkey)", "m AS (SELECT avg(p_retailprice) AS m1, avg(p_size) AS m2 FROM part)",
-        select="SELECT 'a1' AS attr, round(avg(abs(a1 - n1)), 4) AS mae, round(avg(abs(a1 - m1)), 4) AS baseline_mae FROM p, m UNION ALL SELECT 'a2', round(avg(abs(a2 - n2)), 4), round(avg(abs(a2 - m2)), 4) FROM p, m"),
+    "price_strip_error": over("p AS (SELECT p_partkey AS k, CAST(round(p_retailprice * 100) AS BIGINT) AS a1, CAST(round(p_size * 100) AS BIGINT) AS a2 FROM part)",
+        "q AS (SELECT a.k, any_value(a.a1) AS a1, any_value(a.a2) AS a2, sum(b.a1) AS s1, sum(b.a2) AS s2, count(*) AS c FROM p a JOIN p b ON b.k BETWEEN a.k - 3 AND a.k + 3 AND a.k <> b.k GROUP BY a.k)",
+        "t AS (SELECT sum(a1) AS t1, sum(a2) AS t2, count(*) AS n FROM p)",
+        "x AS (SELECT 'a1' AS attr, sum(abs(a1 * c - s1) * (60 // c)) AS e, sum(abs(a1 * n - t1)) AS b, count(*) AS m, any_value(n) AS n FROM q, t UNION ALL SELECT 'a2', sum(abs(a2 * c - s2) * (60 // c)), sum(abs(a2 * n - t2)), count(*), any_value(n) FROM q, t)",
+        select="SELECT attr, CAST((2 * e + m * 60) // (2 * m * 60) AS BIGINT) / 100.0::DOUBLE AS mae, CAST((2 * b + m * n) // (2 * m * n) AS BIGINT) / 100.0::DOUBLE AS baseline_mae FROM x"),
     "doc_linear": over("d AS (SELECT CAST(n_chars AS DOUBLE) AS a1, CAST(len(string_split(text, ' ')) AS DOUBLE) AS a2 FROM documents)", select="SELECT 'a1' AS attr, round(regr_slope(a1, a2), 5) AS slope, round(regr_r2(a1, a2), 5) AS r2 FROM d UNION ALL SELECT 'a2', round(regr_slope(a2, a1), 5), round(regr_r2(a2, a1), 5) FROM d"),
     "negative_control": over("e AS (SELECT value AS v, CAST(json_extract(props, '$.k') AS DOUBLE) AS k, CAST(hour(ts) AS DOUBLE) AS h, CAST(user_id AS DOUBLE) AS u FROM events)", select="SELECT 'props_k' AS attr, round(regr_r2(v, k), 5) AS r2 FROM e UNION ALL SELECT 'hour', round(regr_r2(v, h), 5) FROM e UNION ALL SELECT 'user', round(regr_r2(v, u), 5) FROM e"),
     "label_cpd": "SELECT quality, toxic, count(*) AS n, round(count(*) / sum(count(*)) OVER (PARTITION BY quality), 6) AS p FROM labels WHERE quality IS NOT NULL AND toxic IS NOT NULL GROUP BY quality, toxic",
