@@ -8,10 +8,22 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from relmend.operators.models import Histogram, collect_histogram, kin_differences, learn_shift
+from relmend.operators.models import Histogram, collect_histogram, histogram, kin_differences, learn_cpd, learn_shift
 from relmend.plans.template import Template
 
 FLOOR = 1e-6
+#: Combinations of values, a row each, and the last one's share among those of the same values before it.
+Counts = tuple[np.ndarray, np.ndarray]
+
+
+def no_counts(width: int) -> Counts:
+    return np.zeros((0, width), np.int64), np.zeros(0)
+
+
+def collect_counts(rows: DataFrame, *columns: str) -> Counts:
+    """A (columns.., p) table as arrays."""
+    found = rows.select(*[F.col(c).cast("long") for c in columns], F.col("p").cast("double")).toPandas()
+    return found[list(columns)].to_numpy(np.int64).reshape(-1, len(columns)), found["p"].to_numpy(float)
 
 
 @dataclass
@@ -22,8 +34,9 @@ class BayesNet:
     gen: Histogram
     pair: dict[tuple[int, int], float] = field(default_factory=dict)
     prior: Histogram | None = None
-    raw_age: dict[tuple[int, int], float] = field(default_factory=dict)
-    raw_gen: dict[tuple[int, int], float] = field(default_factory=dict)
+    raw_age: Counts = field(default_factory=lambda: no_counts(2))
+    raw_gen: Counts = field(default_factory=lambda: no_counts(2))
+    raw_both: Counts = field(default_factory=lambda: no_counts(3))
     kind: str = "shrunk"
     two_parents: str = "pairs"
     floor: float = FLOOR
@@ -39,16 +52,31 @@ class BayesNet:
 
     def end_given_begin(self, begin: np.ndarray, end: np.ndarray) -> np.ndarray:
         if self.kind == "raw":
-            return np.vectorize(lambda b, e: self.raw_age.get((int(b), int(e)), 0.0) + self.floor, otypes=[float])(begin, end)
+            return self.counted(self.raw_age, begin, end)
         return self.at(self.age, end - begin) + self.floor
 
     def begin_given_one(self, above: np.ndarray, begin: np.ndarray) -> np.ndarray:
         if self.kind == "raw":
-            return np.vectorize(lambda a, b: self.raw_gen.get((int(a), int(b)), 0.0) + self.floor, otypes=[float])(above, begin)
+            return self.counted(self.raw_gen, above, begin)
         return self.at(self.gen, begin - above) + self.floor
 
+    def counted(self, table: Counts, *axes: np.ndarray) -> np.ndarray:
+        """A table of single values over axes of consecutive values, each along a dimension of its own; what was never seen has the floor."""
+        values, share = table
+        lows, highs = [a.min() for a in axes], [a.max() for a in axes]
+        out = np.full(np.broadcast_shapes(*(a.shape for a in axes)), self.floor)
+        inside = np.all([(values[:, i] >= lo) & (values[:, i] <= hi) for i, (lo, hi) in enumerate(zip(lows, highs, strict=True))], axis=0)
+        at = [np.zeros(int(inside.sum()), int) for _ in out.shape]
+        for i, axis in enumerate(axes):
+            if axis.size > 1:
+                at[int(np.argmax(axis.shape))] = values[inside, i] - lows[i]
+        out[tuple(at)] += share[inside]
+        return out
+
     def begin_given_two(self, one: np.ndarray, two: np.ndarray, begin: np.ndarray) -> np.ndarray:
-        if self.kind == "raw" or self.two_parents == "product" or not self.pair:
+        if self.kind == "raw" and self.two_parents != "product":
+            return self.counted(self.raw_both, one, two, begin)
+        if self.two_parents == "product" or not self.pair:
             return self.begin_given_one(one, begin) * self.begin_given_one(two, begin)
         d1, d2 = np.broadcast_arrays(begin - one, begin - two)
         n1, n2 = [self.gen.hi - self.gen.lo + 1] * 2
@@ -65,7 +93,10 @@ class BayesNet:
 
 
 def learn_network(template: Template, entity: DataFrame, kin: DataFrame, kind: str = "shrunk", two_parents: str = "pairs") -> BayesNet:
-    """Tables from known values. The exact method has no cyclic templates: an error. Raw tables are for data that fit a task's memory."""
+    """Tables from known values: of a root its begins' counts, of a child with both ancestors counts of all three (raw) or of the two differences.
+
+    The exact method has no cyclic templates: an error. Raw tables are for data that fit a task's memory.
+    """
     if template.is_cyclic() or template.linear:
         raise ValueError("exact inference needs a template without cycles")
     age_edge, gen_edge = (next(e for e in template.edges if (e.via is None) == own) for own in (True, False))
@@ -78,11 +109,11 @@ def learn_network(template: Template, entity: DataFrame, kin: DataFrame, kind: s
     both = known.groupBy("eid").pivot("role", ["P1", "P2"]).agg(F.first(F.col("c") - F.col("p"))).where(F.col("P1").between(*gen_edge.bounds) & F.col("P2").between(*gen_edge.bounds))
     pairs = both.groupBy("P1", "P2").agg(F.count("*").alias("n")).collect()
     total = max(1, sum(r.n for r in pairs))
-    net = BayesNet(age, gen, {(r.P1, r.P2): r.n / total for r in pairs}, None, kind=kind, two_parents=two_parents)
+    prior = collect_histogram(histogram(entity, F.col("born")))
+    net = BayesNet(age, gen, {(r.P1, r.P2): r.n / total for r in pairs}, prior, kind=kind, two_parents=two_parents)
     if kind == "raw":
-        share = lambda rows: {(r.a, r.b): r.p for r in rows}
-        from relmend.operators.models import learn_cpd
-
-        net.raw_age = share(learn_cpd(entity.where(F.col("died").isNotNull()), "died", ("born",)).select(F.col("born").alias("a"), F.col("died").alias("b"), "p").collect())
-        net.raw_gen = share(learn_cpd(known.select("p", "c"), "c", ("p",)).select(F.col("p").alias("a"), F.col("c").alias("b"), "p").collect())
+        triples = known.groupBy("eid").pivot("role", ["P1", "P2"]).agg(F.first("p")).where("P1 is not null and P2 is not null").join(below, "eid")
+        net.raw_age = collect_counts(learn_cpd(entity, "died", ("born",)), "born", "died")
+        net.raw_gen = collect_counts(learn_cpd(known.select("p", "c").withColumnRenamed("p", "above"), "c", ("above",)), "above", "c")
+        net.raw_both = collect_counts(learn_cpd(triples, "c", ("P1", "P2")), "P1", "P2", "c")
     return net

@@ -175,16 +175,16 @@ def order_cadence_hist(spark: SparkSession, folder: str) -> DataFrame:
     return _r(models.learn_shift_via(o.entity, o.kin, ("P1", "P2"), "born", "born", o.template.edges[0].bounds), p=6)
 
 
-def _blankets(spark: SparkSession, folder: str):
-    a, entity, truth = altered(spark, folder, 0.0)
+def _blankets(spark: SparkSession, folder: str, corrupt: float = 0.0, cleared: float = THIRD):
+    a, entity, truth = altered(spark, folder, corrupt, cleared)
     entity = keep(entity, "entity")
     family = keep(exact.families(entity, a.kin), "family")
     return a, entity, truth, family, keep(exact.markov_blankets(family), "blankets")
 
 
-def _chosen(spark: SparkSession, folder: str, n: int | None = None):
+def _chosen(spark: SparkSession, folder: str, n: int | None = None, corrupt: float = 0.0, cleared: float = THIRD):
     """Factors of every qualifying blanket (or of the first ``n``), and the truth of their variables."""
-    a, entity, truth, family, blankets = _blankets(spark, folder)
+    a, entity, truth, family, blankets = _blankets(spark, folder, corrupt, cleared)
     inner = (carriers.SLOTS // 4, 3 * carriers.SLOTS // 4)
     chosen = keep(exact.select_blankets(family, blankets, 5, inner, n), "chosen")
     factors = exact.blanket_factors(family, blankets.join(chosen, "blanket_id", "left_semi"))
@@ -197,17 +197,38 @@ def exact_posteriors(spark: SparkSession, folder: str, kind: str = "shrunk") ->
     return out.select("blanket_id", "vid", "lo", F.size("mass").alias("bins"), "mean", "sd", "cells", "status")
 
 
-def method_comparison(spark: SparkSession, folder: str) -> DataFrame:
-    """Mean absolute error and spread on the same cleared variables: rounds of messages, exact with shrunk tables, exact with raw ones."""
-    a, entity, truth, factors = _chosen(spark, folder)
+def compared(spark: SparkSession, folder: str, corrupt: float, cleared: float, kinds: tuple[str, ...], runs: dict[str, Rules]) -> DataFrame:
+    """Error and spread of exact inference and of the rounds on the same cleared variables: those that every exact network solved."""
+    a, entity, truth, factors = _chosen(spark, folder, None, corrupt, cleared)
     factors = keep(factors, "factors")
-    found = {k: exact.as_variables(keep(exact.exact_posteriors(factors, learn_network(a.template, entity, a.kin, k)), k)) for k in ("shrunk", "raw")}
-    same = found["shrunk"].select("nid", "attr").join(found["raw"].select("nid", "attr"), ["nid", "attr"])
-    result = engine.run(a.template, entity, a.kin)
+    solved = {k: keep(exact.exact_posteriors(factors, learn_network(a.template, entity, a.kin, k)), k) for k in kinds}
+    found = {f"exact_{k}": exact.as_variables(rows) for k, rows in solved.items()}
+    same = None
+    for rows in found.values():
+        ids = rows.select("nid", "attr")
+        same = ids if same is None else same.join(ids, ["nid", "attr"])
+    same = keep(same, "same")
+    for name, rules in runs.items():
+        found[name] = engine.run(a.template, entity, a.kin, rules=rules).variables
+    lost = sum(rows.where("status <> 'ok'").select("blanket_id").distinct().count() for rows in solved.values())
     out = None
-    for name, rows in (("rounds", result.variables), ("exact_shrunk", found["shrunk"]), ("exact_raw", found["raw"])):
+    for name, rows in found.items():
         e = measures.error(rows.join(same, ["nid", "attr"], "left_semi"), truth).withColumn("method", F.lit(name))
         out = e if out is None else out.unionByName(e)
+    return out.withColumns({"cleared": F.lit(cleared), "corrupt": F.lit(corrupt), "unsolved_blankets": F.lit(lost)})
+
+
+def method_comparison(spark: SparkSession, folder: str) -> DataFrame:
+    """Mean absolute error and spread on the same cleared variables: rounds of messages, exact with shrunk tables, exact with raw ones."""
+    return compared(spark, folder, 0.0, THIRD, ("shrunk", "raw"), {"rounds": Rules()})
+
+
+def corrupt_comparison(spark: SparkSession, folder: str, levels: tuple[tuple[float, float], ...] = ((THIRD, CORRUPT),)) -> DataFrame:
+    """Exact inference beside the rounds, with and without cleaning, where records are corrupt too."""
+    out = None
+    for cleared, corrupt in levels:
+        e = compared(spark, folder, corrupt, cleared, ("shrunk",), {"rounds": Rules(), "rounds_no_cleaning": Rules(clean=False)})
+        out = e if out is None else out.unionByName(e)
     return out
 
 
@@ -274,6 +295,7 @@ def trusted_protocol(spark: SparkSession, folder: str) -> DataFrame:
 
 def _sensor(spark: SparkSession, grid: carriers.Grid, corrupt: float = 0.0, cleared: float = THIRD, rounds: int = 6):
     key, names = "nid", ("a1", "a2")
+    grid = carriers.Grid(keep(grid.reading.select(key, *names), "reading"), keep(grid.links, "links"), grid.template)
     domain = grid.reading.agg(F.max("a1"), F.max("a2")).first()
     gone = alter.clear_values(grid.reading.select(key, *names), cleared, key, names)
     hit = (uhash(F.col(key), 23) < corrupt / (1 - cleared) * PRIME) & ~F.col("cleared")
@@ -300,7 +322,6 @@ def linear_mae(spark: SparkSession, folder: str) -> DataFrame:
 def sensor_levels(spark: SparkSession, folder: str) -> DataFrame:
     """Error of the meters by level of missing and corrupt values, beside the mean imputer's."""
     grid, out = carriers.meters(spark, folder), None
-    grid = carriers.Grid(keep(grid.reading, "reading"), keep(grid.links, "links"), grid.template)
     for cleared, corrupt in SENSOR_LEVELS:
         result, base, truth = _sensor(spark, grid, corrupt, cleared)
         e = measures.error(linear.long_values(result), truth).select("attr", "mae", "sd", "n").join(measures.error(base, truth).select("attr", F.col("mae").alias("baseline_mae")), "attr").withColumns({"cleared": F.lit(cleared), "corrupt": F.lit(corrupt)})
@@ -418,6 +439,12 @@ def population_error(spark: SparkSession, folder: str) -> DataFrame:
     return measures.error(result.variables, alter.truth(entity, gone))
 
 
+def round2_state(spark: SparkSession, folder: str) -> DataFrame:
+    """The known values after two rounds over corrupt data: what is flagged, and what the second round restores."""
+    rows = _run(spark, folder, max_rounds=2, tol=0)[0].variables.where("initial is not null")
+    return rows.select("nid", "attr", "initial", "suspect", "round")
+
+
 def flagship(spark: SparkSession, folder: str) -> DataFrame:
     """A third cleared, 15% corrupt: filled, flagged and repaired lives."""
     return engine.repaired(_run(spark, folder)[0])
@@ -500,6 +527,8 @@ QUERIES: dict[str, Query] = {
     "exact_posteriors": exact_posteriors,
     "exact_raw_posteriors": partial(exact_posteriors, kind="raw"),
     "method_comparison": method_comparison,
+    "corrupt_comparison": corrupt_comparison,
+    "round2_state": round2_state,
     "linear_coefficients": linear_coefficients,
     "linear_predictions": linear_predictions,
     "linear_mae": linear_mae,
