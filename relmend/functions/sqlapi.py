@@ -20,7 +20,7 @@ def _rows(lo: pd.Series, mass: pd.Series, f) -> pd.DataFrame:
 
 
 def register(spark: SparkSession) -> None:
-    """pdf_hist (aggregate), pdf_vote (aggregate), pdf_convolve, pdf_trim, pdf_elect, and the table function pdf_explode."""
+    """pdf_hist (aggregate: shares of the bins from the lowest on), pdf_convolve, pdf_trim, pdf_elect, and the table function pdf_explode."""
 
     @F.pandas_udf(PDF)
     def pdf_convolve(a: pd.DataFrame, b: pd.DataFrame) -> pd.DataFrame:
