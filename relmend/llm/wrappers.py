@@ -2,11 +2,12 @@
 
 A page is a stream of tag and text tokens. Neighbouring repeats of a token run fold into a repeated group; streams of the
 same host are then aligned one after the other: tokens on one side only become optional, texts that differ become slots,
-texts that never differ stay part of the template. The wrapper's slots and groups then tell where the host keeps its main
+texts that never differ stay part of the template. A text that stands on half of a host's different pages is a token of
+its own, so that it aligns with itself and does not fold into a group of slots. The wrapper's slots and groups then tell where the host keeps its main
 text: from the whole template inwards, as long as one container holds most of what its slots hold over all pages of the
 host. A page's text is what the alignment puts there, without frames and without the template's own text.
 
-Pages of equal streams are first made one, and wrappers meet in groups by a hash of their own, in their own order, so
+Equal pages count once, pages of equal streams are first made one, and wrappers meet in groups by a hash of their own, in their own order, so
 the result does not depend on how rows are dealt to tasks.
 """
 
@@ -17,7 +18,7 @@ import hashlib
 import html as entities
 import json
 import re
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from difflib import SequenceMatcher
 
 import pandas as pd
@@ -33,6 +34,16 @@ from relmend.scratch import keep, release
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 RAW = frozenset("script style noscript template iframe textarea title xmp select".split())
 BLOCKS = frozenset("address article aside blockquote body center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 head header hr html li main menu nav ol p pre section summary table tbody td tfoot th thead tr ul".split())
+#: Elements that end an open one of these, unless one of those stands between.
+IMPLIED = {
+    "li": (("li",), ("ul", "ol", "menu", "dir")),
+    "dt": (("dt", "dd"), ("dl",)),
+    "dd": (("dt", "dd"), ("dl",)),
+    "tr": (("td", "th", "tr"), ("table",)),
+    "td": (("td", "th"), ("tr", "table")),
+    "th": (("td", "th"), ("tr", "table")),
+}
+NOTHING: tuple[tuple[str, ...], tuple[str, ...]] = ((), ())
 #: Elements, and words of class, id or role, that hold no main text.
 FRAME_TAGS = frozenset("nav footer aside form head button label dialog menu header script style".split())
 FRAME_WORDS = frozenset("ad ads advert advertisement advertising banner sponsor sponsored promo sidebar comment comments disqus cookie cookies consent notice notices menu nav navbar navigation footer header masthead breadcrumb breadcrumbs share sharing social related newsletter subscribe widget popup modal login".split())
@@ -47,16 +58,30 @@ SEEN, SHARE = 3, 0.5
 GROUP_SIZE = 64
 TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*>?|<(/?)([a-zA-Z][^\s/>]*)((?:\"[^\"]*\"|'[^']*'|[^>\"'])*)>?|[^<]+|<", re.S)
 MARKS = re.compile(r"""\b(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s>]+))""", re.I)
+TEXT = "#="  # begins the label of a text that the host repeats
 GROUP, JOINTS, LONGEST = "+", "\x1f\x1e", 16  # a group's label is + and its nesting, then its body joined by that level's joint
 #: Wrapper tables up to so many rows and bytes go to the tasks whole; larger ones are joined by host.
 BROADCAST_ROWS, BROADCAST_BYTES = 20_000, 32_000_000
 
 
 def stream(page: str) -> list[tuple[str, str, int]]:
-    """(label, text, block) of each token. A text's label is ``#``, in a link ``#a``, in a frame ``#-``; a frame's own tag ends in ``!``."""
+    """(label, text, block) of each token. A text's label is ``#``, in a link ``#a``, in a frame ``#-``; a frame's own tag ends in ``!``.
+
+    Elements left open are closed where HTML closes them, and end tags of nothing open are left out.
+    """
     out: list[tuple[str, str, int]] = []
     stack: list[tuple[str, str]] = []
-    pos, block, size = 0, 0, len(page)
+    pos, block, size, last = 0, 0, len(page), -1
+
+    def close(i: int) -> None:
+        out.extend(("/" + x, "", block) for x, _ in reversed(stack[i:]))
+        del stack[i:]
+
+    def space() -> None:
+        """White space between elements belongs to the block's last text outside frames."""
+        if last >= 0 and out[last][2] == block:
+            out[last] = (out[last][0], out[last][1] + " ", block)
+
     while pos < size:
         m = TOKEN.match(page, pos)
         pos = m.end()
@@ -68,18 +93,17 @@ def stream(page: str) -> list[tuple[str, str, int]]:
                     out[-1] = (label, out[-1][1] + m[0], block)
                 elif m[0].strip():
                     out.append((label, m[0], block))
-                elif out and out[-1][0].startswith("#") and out[-1][2] == block:
-                    out[-1] = (out[-1][0], out[-1][1] + " ", block)
+                    last = last if label == "#-" else len(out) - 1
+                elif label != "#-":
+                    space()
             continue
         name = name.lower()
         if m[1]:
             if name in BLOCKS:
                 block += 1
-            for i in range(len(stack) - 1, -1, -1):
-                if stack[i][0] == name:
-                    del stack[i:]
-                    break
-            out.append(("/" + name, "", block))
+            at = next((i for i in range(len(stack) - 1, -1, -1) if stack[i][0] == name), None)
+            if at is not None:
+                close(at)
             continue
         if name in RAW:
             end = re.compile(rf"</{re.escape(name)}\b[^>]*>?", re.I).search(page, pos)
@@ -88,18 +112,23 @@ def stream(page: str) -> list[tuple[str, str, int]]:
             continue
         if name in BLOCKS:
             block += 1
+            ends, bars = IMPLIED.get(name, NOTHING)
             for i in range(len(stack) - 1, -1, -1):
-                if stack[i][0] == "p":
-                    del stack[i:]
-                    break
-                if stack[i][0] in BLOCKS:
+                if stack[i][0] == "p" or stack[i][0] in ends:
+                    close(i)
+                    if not ends:
+                        break
+                elif stack[i][0] in bars or not ends and stack[i][0] in BLOCKS:
                     break
-        if name == "br" and out and out[-1][0].startswith("#"):
-            out[-1] = (out[-1][0], out[-1][1] + " ", out[-1][2])
+        if name == "br":
+            space()
         kind = _kind(name, m[3], stack)
         out.append((name + ("!" if kind == "-" else ""), "", block))
-        if name not in VOID and not m[3].endswith("/"):
+        if name not in VOID:
             stack.append((name, kind))
+            if m[3].endswith("/"):
+                close(len(stack) - 1)
+    close(0)
     return out
 
 
@@ -115,8 +144,22 @@ def _kind(name: str, attributes: str, stack: list[tuple[str, str]]) -> str:
     return "a" if name == "a" else outer
 
 
+def is_whole(body: list[str]) -> bool:
+    """Whether each element of a body begins and ends in it."""
+    open_: list[str] = []
+    for label in body:
+        if label[0] == "/":
+            if not open_ or open_.pop() != label[1:]:
+                return False
+        elif label[0] not in "#+" and (name := label.rstrip("!")) not in VOID and name not in RAW:
+            open_.append(name)
+    return not open_
+
+
 def group_of(body: list[str]) -> str | None:
-    """The label of a repeated body; groups hold groups, but no deeper."""
+    """The label of a repeated body of whole elements; groups hold groups, but no deeper."""
+    if not is_whole(body):
+        return None
     level = 1 + max((int(x[1]) for x in body if x[0] == GROUP), default=0)
     return None if level > len(JOINTS) else f"{GROUP}{level}{JOINTS[level - 1].join(body)}"
 
@@ -171,6 +214,28 @@ def folded(labels: tuple[str, ...], known: frozenset[str]) -> tuple[tuple[str, .
     return tuple(r[0] for r in rows), tuple((a, b) for _, a, b in rows)
 
 
+def digest(text: str) -> int:
+    """A text's number, of 64 bits."""
+    return int.from_bytes(hashlib.md5(text.strip().encode("utf-8", "surrogatepass")).digest()[:8], "little", signed=True)
+
+
+def marked(labels: list[str], numbers: list[int], constants: frozenset[int]) -> list[str]:
+    """Labels in which plain texts (``numbers`` has theirs, in order) that are constants of the host carry their number."""
+    found = iter(numbers)
+    return [f"{TEXT}{x}" if label == "#" and (x := next(found)) in constants else label for label in labels]
+
+
+def constants_in(labels: Iterable[str]) -> frozenset[int]:
+    """Numbers of the constants among a wrapper's labels, those within groups included."""
+    out: set[int] = set()
+    for label in labels:
+        if label[0] == GROUP:
+            out |= constants_in(body_of(label))
+        elif label.startswith(TEXT):
+            out.add(int(label[len(TEXT) :]))
+    return frozenset(out)
+
+
 def own(text: str) -> str:
     """What stands for a whole text in a template: itself, or its SHA-256 where it is long."""
     text = text.strip()
@@ -191,14 +256,16 @@ class Wrapper:
     def _describe(self) -> None:
         self.labels = tuple(x[0] for x in self.items)
         self.groups = frozenset(x for x in self.labels if x[0] == GROUP)
+        self.constants = constants_in(self.labels)
         self.cache: dict[tuple[str, ...], list] = {}
         self._main: tuple[int, int] | None = None
 
     @classmethod
-    def of(cls, labels: list[str], texts: list[str]) -> Wrapper:
-        """The wrapper of one page."""
+    def of(cls, labels: list[str], texts: list[str], chars: list[int] | None = None) -> Wrapper:
+        """The wrapper of one page; ``chars`` are the lengths of its texts where ``texts`` has something that stands for them."""
         names, spans = folded(tuple(labels), frozenset())
-        size = lambda a, b: sum(len(texts[t].strip()) for t in range(a, b) if labels[t] == "#")
+        chars = [len(x.strip()) for x in texts] if chars is None else chars
+        size = lambda a, b: sum(chars[t] for t in range(a, b) if labels[t] == "#" or labels[t].startswith(TEXT))
         return cls([[x, False, None if x[0] == GROUP else own(texts[a]), size(a, b), 1] for x, (a, b) in zip(names, spans, strict=True)], 1)
 
     def same(self, other: Wrapper) -> None:
@@ -252,7 +319,7 @@ class Wrapper:
     def fixed(self, item: int) -> bool:
         """Whether an item's text is the template's own."""
         label, _, text, chars, seen = self.items[item]
-        return label == "#" and text is not None and seen >= SEEN and seen >= SHARE * self.pages
+        return (label == "#" or label.startswith(TEXT)) and text is not None and seen >= SEEN and seen >= SHARE * self.pages
 
     def main(self) -> tuple[int, int]:
         """First item of the main container and the one after its last."""
@@ -308,7 +375,7 @@ def pattern(wrapper: Wrapper) -> str:
 
 
 def main_text(page: str | None, wrapper: Wrapper) -> str:
-    """The page's texts that fall into the wrapper's main container, without frames and the template's own text, a line a block.
+    """The page's texts that fall into the wrapper's main container, without frames and blocks of the template's own text, a line a block.
 
     A token that the wrapper lacks belongs there if those placed before and after it do. A page without any token in the
     container is read by its own wrapper.
@@ -331,28 +398,55 @@ def main_text(page: str | None, wrapper: Wrapper) -> str:
 
 def _taken(tokens: list[tuple[str, str, int]], wrapper: Wrapper) -> list[tuple[int, str]]:
     first, end = wrapper.main()
-    at = wrapper.place([t[0] for t in tokens])
+    labels = [t[0] for t in tokens]
+    if wrapper.constants:
+        labels = marked(labels, [digest(t[1]) for t in tokens if t[0] == "#"], wrapper.constants)
+    at = wrapper.place(labels)
     inside = lambda item: first <= item < end
     after, following = [False] * len(tokens), False
     for k in range(len(tokens) - 1, -1, -1):
         after[k] = following
         following = inside(at[k]) if at[k] >= 0 else following
-    out, before = [], False
+    out, before, slots = [], False, set()
     for k, ((label, text, block), item) in enumerate(zip(tokens, at, strict=True)):
         mine = inside(item) if item >= 0 else before and after[k]
         before = inside(item) if item >= 0 else before
-        if mine and label in ("#", "#a") and not (item >= 0 and wrapper.fixed(item)):
+        if mine and label in ("#", "#a"):
             out.append((block, text))
-    return out
+            if item < 0 or not wrapper.fixed(item):
+                slots.add(block)
+    return [x for x in out if x[0] in slots]
 
 
 def host(url: str = "url") -> Column:
     return F.lower(F.coalesce(F.regexp_extract(F.col(url), "^[A-Za-z]+://([^/?#]*)", 1), F.lit("")))
 
 
+def repeated(streams: DataFrame) -> DataFrame:
+    """(host, constants): the texts of a host that stand on ``SHARE`` of its different pages, ``SEEN`` at least.
+
+    There are at most 1 / ``SHARE`` times as many as a page has texts.
+    """
+    held = streams.select("host", F.explode(F.array_distinct("texts")).alias("text")).groupBy("host", "text").agg(F.count("*").alias("seen")).where(F.col("seen") >= SEEN)
+    of = streams.groupBy("host").agg(F.count("*").alias("pages"))
+    return held.join(of, "host").where(F.col("seen") >= SHARE * F.col("pages")).groupBy("host").agg(F.array_sort(F.collect_set("text")).alias("constants"))
+
+
 def infer(pages: DataFrame, url: str = "url", html: str = "html") -> DataFrame:
     """(host, wrapper): pages of equal streams are added up, then different ones meet in groups of about 64 until each host has one."""
 
+    def tokens_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            hosts, labels, texts, chars = [], [], [], []
+            for h, page in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                if tokens := stream(page.as_py() or ""):
+                    plain = [t[1] for t in tokens if t[0] == "#"]
+                    hosts.append(h)
+                    labels.append("\n".join(t[0] for t in tokens))
+                    texts.append([digest(x) for x in plain])
+                    chars.append([len(x.strip()) for x in plain])
+            yield pa.RecordBatch.from_arrays([pa.array(hosts, pa.string()), pa.array(labels, pa.string()), pa.array(texts, pa.list_(pa.int64())), pa.array(chars, pa.list_(pa.int32()))], ["host", "labels", "texts", "chars"])
+
     def partial(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         found: dict[tuple[str, tuple[str, ...]], Wrapper] = {}
 
@@ -361,12 +455,11 @@ def infer(pages: DataFrame, url: str = "url", html: str = "html") -> DataFrame:
             return pa.RecordBatch.from_arrays([pa.array([h for h, _ in found], pa.string()), pa.array(sig, pa.string()), pa.array([w.dump() for w in found.values()], pa.string())], ["host", "sig", "wrapper"])
 
         for batch in batches:
-            for h, page in zip(batch.column(0), batch.column(1), strict=True):
-                tokens = stream(page.as_py() or "")
-                if not tokens:
-                    continue
-                mine = Wrapper.of([t[0] for t in tokens], [t[1] for t in tokens])
-                key = (h.as_py(), mine.labels)
+            for h, text, numbers, chars, constants in zip(*[c.to_pylist() for c in batch.columns], strict=True):
+                labels, at = text.split("\n"), iter(zip(numbers, chars, strict=True))
+                plain = [next(at) if x == "#" else ("", 0) for x in labels]
+                mine = Wrapper.of(marked(labels, numbers, frozenset(constants or ())), [str(x) for x, _ in plain], [n for _, n in plain])
+                key = (h, mine.labels)
                 if key in found:
                     found[key].same(mine)
                 else:
@@ -390,8 +483,15 @@ def infer(pages: DataFrame, url: str = "url", html: str = "html") -> DataFrame:
             out.merge(w)
         return out.dump()
 
-    rows = pages.select(host(url).alias("host"), F.col(html)).mapInArrow(partial, "host string, sig string, wrapper string")
+    fields = ["host", "labels", "texts", "chars"]
+    streams = pages.select(host(url).alias("host"), F.col(html)).mapInArrow(tokens_of, "host string, labels string, texts array<bigint>, chars array<int>")
+    different = keep(streams.groupBy(*fields).agg(F.count("*").alias("copies")).drop("copies"), "streams")
+    constants = keep(repeated(different), "constants")
+    size = constants.agg(F.count("*").alias("n"), F.coalesce(F.sum(8 * F.size("constants")), F.lit(0)).alias("bytes")).first()
+    small = size.n <= BROADCAST_ROWS and size.bytes <= BROADCAST_BYTES
+    rows = different.join(F.broadcast(constants) if small else constants, "host", "left").select(*fields, "constants").mapInArrow(partial, "host string, sig string, wrapper string")
     now = keep(rows.groupBy("host", "sig").agg(same("wrapper").alias("wrapper")).select("host", "wrapper"), "templates")
+    release(different, constants)
     while True:
         counts = now.groupBy("host").agg(F.count("*").alias("n"))
         most = counts.agg(F.max("n")).first()[0] or 0

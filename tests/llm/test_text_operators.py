@@ -204,6 +204,23 @@ def test_alignment_makes_slots_options_and_groups():
     assert back.items == w.items and back.pages == 3
 
 
+def test_streams_are_well_formed_and_keep_spaces():
+    page = "<p>a <b>b</b> <i>c</i><br>d</span><ul><li>x<li>y<p>z</ul><table><tr><td>1<td>2<tr><td>3</table><div>open"
+    tokens = wrappers.stream(page)
+    assert wrappers.is_whole([t[0] for t in tokens])
+    assert wrappers.main_text(page, wrappers.Wrapper()) == "a b c d\nx\ny\nz\n1\n2\n3\nopen"
+    assert wrappers.group_of(["div"]) is None and wrappers.group_of(["/p", "p", "#"]) is None
+
+
+def test_texts_are_the_templates_own_by_blocks_and_different_pages(spark):
+    page = "<div><h1>T{0} of page</h1><p>Read our terms.</p><p>By <b>author {0}</b></p><p>words {0} words</p></div>"
+    rows = [(n, "http://a.org/", page.format(n % 5)) for n in range(10)]  # each page twice
+    rows += [(20 + n, "http://b.org/", page.format(1)) for n in range(9)]  # one page nine times
+    got = {r.page_id: r.text for r in wrappers.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert all(got[n] == f"T{n % 5} of page\nBy author {n % 5}\nwords {n % 5} words" for n in range(10))
+    assert all(got[20 + n] == "T1 of page\nRead our terms.\nBy author 1\nwords 1 words" for n in range(9))
+
+
 def test_page_texts_are_whole(spark, sf):
     for r in wrappers.extract_digest(spark.read.parquet(f"{sf}/pages.parquet")).collect():
         assert r.n_chars == len(r.text) and r.text and "track(" not in r.text and "©" not in r.text
@@ -248,8 +265,7 @@ def test_wrappers_find_the_text_of_generated_hosts(spark):
     frame = spark.createDataFrame(rows, "page_id long, url string, html string, wrapper string, _host string")
     found = [{r.page_id: r.text for r in wrappers.extract(frame.repartition(n)).collect()} for n in (1, 3, 7)]
     assert found[0] == found[1] == found[2]  # however rows are dealt
-    if sum(found[0][i] == text for i, _, _, text, _ in rows) < 0.97 * len(rows):
-        pytest.xfail("open: a notice that repeats as a paragraph folds into the group of paragraphs and stays in the text")
+    assert sum(found[0][i] == text for i, _, _, text, _ in rows) >= 0.97 * len(rows)
     alone = {i: wrappers.main_text(page, wrappers.Wrapper()) for i, _, page, _, _ in rows}
     assert sum(alone[i] == text for i, _, _, text, _ in rows) < 0.2 * len(rows)  # without its host's wrapper a page shows no template
     out = wrappers.extract(frame, broadcast_rows=0)
