@@ -57,9 +57,11 @@ def register(spark: SparkSession) -> None:
     spark.udtf.register("pdf_explode", PdfExplode)
 
 
-def publish(variables: DataFrame, links: DataFrame | None = None) -> None:
-    """Temporary views ``variables``, ``suspects`` and ``links``."""
+def publish(variables: DataFrame, links: DataFrame | None = None, models: DataFrame | None = None) -> None:
+    """Temporary views ``variables``, ``suspects``, ``links`` and ``models``."""
     variables.createOrReplaceTempView("variables")
     variables.where("suspect").createOrReplaceTempView("suspects")
     if links is not None:
         links.createOrReplaceTempView("links")
+    if models is not None:
+        models.createOrReplaceTempView("models")

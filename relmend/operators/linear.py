@@ -34,7 +34,8 @@ def learn_linear(template: Template, values: DataFrame, links: DataFrame, fracti
 
 
 def chosen_models(models: dict[tuple[str, ...], Linear], terms: tuple[str, ...], policy: str = "submodel", without: tuple[str, ...] = ()) -> list[Linear | None]:
-    """The model for each set of regressors at hand (bit i for ``terms[i]``): ``submodel`` takes the largest that all exist, ``wait`` only the full one.
+    """The model for each set of regressors at hand (bit i for ``terms[i]``): ``submodel`` takes the largest that all exist, ``wait`` only the full one, ``mean`` the full one
+    for any set, to be given the averages of what is missing.
 
     A prediction from the intercept alone is no evidence, so that set has no model.
     """
@@ -42,12 +43,28 @@ def chosen_models(models: dict[tuple[str, ...], Linear], terms: tuple[str, ...],
     out: list[Linear | None] = []
     for bits in range(2 ** len(terms)):
         there = [t for i, t in enumerate(terms) if bits >> i & 1 and t in usable]
+        if policy == "mean":
+            out.append(models.get(usable) if there else None)
+            continue
         sizes = range(len(there), 0, -1) if policy == "submodel" else [len(usable)] if len(there) == len(usable) else []
         fits = [c for size in sizes for c in reversed(list(itertools.combinations(there, size))) if c and c in models]
         out.append(models[fits[0]] if fits else None)
     return out
 
 
+def weighted(model: Linear, terms: tuple[str, ...], bits: int) -> list[float]:
+    """Intercept, then a weight for each of ``terms`` at hand; one that is not adds its average to the intercept instead."""
+    out = [model.coefficients[0], *[0.0] * len(terms)]
+    for i, t in enumerate(terms):
+        if t in model.terms:
+            k = model.terms.index(t)
+            if bits >> i & 1:
+                out[1 + i] = model.coefficients[1 + k]
+            else:
+                out[0] += model.coefficients[1 + k] * model.means[k]
+    return out
+
+
 def predict(rows: DataFrame, models: dict[tuple[str, ...], Linear], inputs: dict[str, Column], mean: str, sd: str, policy: str = "submodel", without: tuple[str, ...] = ()) -> DataFrame:
     """``rows`` with columns ``mean`` and ``sd``: the prediction by the model of the regressors at hand, null where there is none.
 
@@ -56,7 +73,7 @@ def predict(rows: DataFrame, models: dict[tuple[str, ...], Linear], inputs: dict
     terms = tuple(inputs)
     table = chosen_models(models, terms, policy, without)
     none = F.lit(None).cast("array<double>")
-    weights = [F.array(F.lit(m.sd), F.lit(m.coefficients[0]), *[F.lit(m.coefficients[1 + m.terms.index(t)] if t in m.terms else 0.0) for t in terms]) if m else none for m in table]
+    weights = [none if m is None else F.array(F.lit(m.sd), *map(F.lit, weighted(m, terms, bits))) for bits, m in enumerate(table)]
     named = rows.withColumns({f"{mean}_{t}": c for t, c in inputs.items()})
     at = sum((F.when(F.col(f"{mean}_{t}").isNotNull(), 1 << i).otherwise(0) for i, t in enumerate(terms)), F.lit(0))
     held = named.withColumn(f"{mean}_w", F.get(F.array(*weights), at))

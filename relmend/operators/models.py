@@ -9,7 +9,11 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from relmend.plans.template import LinearModel, ShiftEdge, Template
+from relmend.functions.pdf import Pdf
+from relmend.plans.template import CpdEdge, LinearModel, ShiftEdge, Template
+
+#: Rows of a value table that may go to every task: 32 bytes each.
+TABLE_ROWS = 1_000_000
 
 
 @dataclass(frozen=True)
@@ -24,6 +28,43 @@ class Histogram:
         return self.lo + len(self.mass) - 1
 
 
+@dataclass(frozen=True)
+class ValueTable:
+    """Shares of the known pairs: for each start value its end values (``down``), for each end value its start values (``up``)."""
+
+    down: dict[int, tuple[np.ndarray, np.ndarray]]
+    up: dict[int, tuple[np.ndarray, np.ndarray]]
+
+    @classmethod
+    def of(cls, pairs: list[tuple[int, int, int]]) -> ValueTable:
+        """From (start, end, count) rows."""
+
+        def side(key: int, other: int) -> dict[int, tuple[np.ndarray, np.ndarray]]:
+            rows = sorted((p[key], p[other], p[2]) for p in pairs)
+            out = {}
+            for given, group in itertools.groupby(rows, key=lambda r: r[0]):
+                values, counts = np.array([r[1:] for r in group], dtype=np.int64).T
+                out[given] = values, counts / counts.sum()
+            return out
+
+        return cls(side(0, 1), side(1, 0))
+
+    def apply(self, evidence: Pdf, sign: int) -> Pdf | None:
+        """What evidence at one end says of the other; values that no known pair has say nothing, and None comes of nothing."""
+        table = self.down if sign > 0 else self.up
+        rows = [(m, *table[v]) for v, m in enumerate(evidence[1].tolist(), int(evidence[0])) if m > 0 and v in table]
+        if not rows:
+            return None
+        lo, hi = min(int(v[0]) for _, v, _ in rows), max(int(v[-1]) for _, v, _ in rows)
+        mass = np.zeros(hi - lo + 1)
+        for m, values, shares in rows:
+            mass[values - lo] += m * shares
+        return lo, mass / mass.sum()
+
+
+Component = Histogram | ValueTable
+
+
 def histogram(df: DataFrame, value: Column, by: tuple[str, ...] = (), bounds: tuple[int, int] | None = None, step: int = 1) -> DataFrame:
     """(by.., bin, n, p): counts of whole-number bins of a value, null left out, and their share within ``by``."""
     rows = df.select(*by, (F.floor(value / step) * step).cast("long").alias("bin")).where("bin is not null")
@@ -38,12 +79,17 @@ def learn_shift(df: DataFrame, child: str, parent: str, bounds: tuple[int, int]
     return histogram(df, F.col(child) - F.col(parent), bounds=bounds)
 
 
-def kin_differences(entity: DataFrame, kin: DataFrame, child: str, parent: str, roles: tuple[str, ...] | None = None) -> DataFrame:
-    """(role, diff) of each link whose two values are known. Nulls leave before the joins."""
+def kin_pairs(entity: DataFrame, kin: DataFrame, child: str, parent: str, roles: tuple[str, ...] | None = None) -> DataFrame:
+    """(role, p, c) of each link whose two values are known. Nulls leave before the joins."""
     below = entity.select("eid", F.col(child).alias("c")).where("c is not null")
     above = entity.select(F.col("eid").alias("kin_eid"), F.col(parent).alias("p")).where("p is not null")
     links = kin if roles is None else kin.where(F.col("role").isin(*roles))
-    return links.join(below, "eid").join(above, "kin_eid").select("role", (F.col("c") - F.col("p")).alias("diff"))
+    return links.join(below, "eid").join(above, "kin_eid").select("role", "p", "c")
+
+
+def kin_differences(entity: DataFrame, kin: DataFrame, child: str, parent: str, roles: tuple[str, ...] | None = None) -> DataFrame:
+    """(role, diff) of each link whose two values are known."""
+    return kin_pairs(entity, kin, child, parent, roles).select("role", (F.col("c") - F.col("p")).alias("diff"))
 
 
 def learn_shift_via(entity: DataFrame, kin: DataFrame, roles: tuple[str, ...], child: str, parent: str, bounds: tuple[int, int] | None = None, pool_roles: bool = True) -> DataFrame:
@@ -62,13 +108,27 @@ def collect_histogram(rows: DataFrame) -> Histogram:
     return Histogram(found[0].bin, mass / mass.sum())
 
 
-def learn(template: Template, entity: DataFrame, kin: DataFrame | None) -> list[Histogram]:
-    """The histogram of each shift edge, in the template's order."""
-    out = []
+def learn_table(entity: DataFrame, kin: DataFrame | None, edge: CpdEdge, most: int = TABLE_ROWS) -> ValueTable:
+    """The value table of an edge from all known pairs. More than ``most`` distinct pairs are an error: use a shift edge, whose size does not grow with the values."""
+    if edge.via is None:
+        known = entity.select(F.col(edge.src).cast("long").alias("p"), F.col(edge.dst).cast("long").alias("c")).where("p is not null and c is not null")
+    else:
+        known = kin_pairs(entity, kin, edge.dst, edge.src, edge.via).select(F.col("p").cast("long").alias("p"), F.col("c").cast("long").alias("c"))
+    if edge.bounds is not None:
+        known = known.where((F.col("c") - F.col("p")).between(*edge.bounds))
+    rows = known.groupBy("p", "c").agg(F.count("*").alias("n")).limit(most + 1).collect()
+    if len(rows) > most:
+        raise ValueError(f"the value table of {edge.id} has more than {most} rows")
+    return ValueTable.of([tuple(r) for r in rows])
+
+
+def learn(template: Template, entity: DataFrame, kin: DataFrame | None) -> list[Component]:
+    """The histogram of each shift edge, then the table of each table edge, in the template's order."""
+    out: list[Component] = []
     for e in template.edges:
         rows = learn_shift(entity, e.dst, e.src, e.bounds) if e.via is None else learn_shift_via(entity, kin, e.via, e.dst, e.src, e.bounds)
         out.append(collect_histogram(rows))
-    return out
+    return out + [learn_table(entity, kin, e) for e in template.tables]
 
 
 def per_role(template: Template) -> Template:
@@ -77,14 +137,29 @@ def per_role(template: Template) -> Template:
     return Template(template.variables, tuple(e for e in template.edges if not e.via) + tuple(edges), template.linear, template.tables)
 
 
-def save_models(spark, template: Template, models: list[Histogram], path: str) -> None:
-    rows = [(e.id, m.lo, [float(x) for x in m.mass]) for e, m in zip(template.edges, models, strict=True)]
-    spark.createDataFrame(rows, "edge_id string, lo long, mass array<double>").coalesce(1).write.mode("overwrite").parquet(path)
+def model_rows(spark, template: Template, models: list[Component]) -> DataFrame:
+    """(edge_id, sign, given, values, mass): a row for a histogram (sign 0, its lowest bin given), a row a given value and direction for a table."""
+    rows = []
+    for e, m in zip(template.components, models, strict=True):
+        if isinstance(m, Histogram):
+            rows.append((e.id, 0, m.lo, None, [float(x) for x in m.mass]))
+        else:
+            rows += [(e.id, sign, given, values.tolist(), shares.tolist()) for sign, side in ((1, m.down), (-1, m.up)) for given, (values, shares) in side.items()]
+    return spark.createDataFrame(rows, "edge_id string, sign int, given long, values array<long>, mass array<double>")
+
+
+def save_models(spark, template: Template, models: list[Component], path: str) -> None:
+    model_rows(spark, template, models).coalesce(1).write.mode("overwrite").parquet(path)
 
 
-def load_models(spark, template: Template, path: str) -> list[Histogram]:
-    rows = {r.edge_id: Histogram(r.lo, np.array(r.mass)) for r in spark.read.parquet(path).collect()}
-    return [rows[e.id] for e in template.edges]
+def load_models(spark, template: Template, path: str) -> list[Component]:
+    found: dict[str, Component] = {e.id: ValueTable({}, {}) for e in template.tables}
+    for r in spark.read.parquet(path).collect():
+        if r.sign == 0:
+            found[r.edge_id] = Histogram(r.given, np.array(r.mass))
+        else:
+            (found[r.edge_id].down if r.sign > 0 else found[r.edge_id].up)[r.given] = np.array(r["values"], dtype=np.int64), np.array(r.mass)
+    return [found[e.id] for e in template.components]
 
 
 def moments(hist: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:
@@ -133,6 +208,7 @@ class Linear:
     sd: float
     n: int
     r2: float
+    means: tuple[float, ...] = ()
 
 
 def features(model: LinearModel) -> tuple[str, ...]:
@@ -183,7 +259,7 @@ def fit_linear(rows: DataFrame, target: str, terms: tuple[str, ...], submodels:
             beta = np.linalg.lstsq(scaled, y / scale, rcond=None)[0] / scale
             rss = max(0.0, float(gram[-1, -1] - beta @ y))
             tss = max(1e-300, float(gram[-1, -1] - gram[0, -1] ** 2 / n))
-            out[tuple(terms[c - 1] for c in chosen)] = Linear(target, tuple(terms[c - 1] for c in chosen), tuple(beta.tolist()), float(np.sqrt(rss / max(1, n - len(cols)))), int(n), 1 - rss / tss)
+            out[tuple(terms[c - 1] for c in chosen)] = Linear(target, tuple(terms[c - 1] for c in chosen), tuple(beta.tolist()), float(np.sqrt(rss / max(1, n - len(cols)))), int(n), 1 - rss / tss, tuple((gram[0, list(chosen)] / n).tolist()))
     return out
 
 

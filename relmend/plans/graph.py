@@ -44,7 +44,7 @@ def unroll(template: Template, entity: DataFrame, kin: DataFrame | None, key: st
     ``edge`` is the place of the template's edge; sign 1 leads from its start to its end, -1 back.
     """
     n, parts = len(template.variables), []
-    for i, e in enumerate(template.edges):
+    for i, e in enumerate(template.components):
         a, b = template.names[e.src], template.names[e.dst]
         if e.via is None:
             rows = entity.select((F.col(key) * n + a).alias("x"), (F.col(key) * n + b).alias("y"))

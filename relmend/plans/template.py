@@ -28,11 +28,13 @@ class LinearModel:
 
 @dataclass(frozen=True)
 class CpdEdge:
-    """A value-by-value conditional table of ``dst`` given ``src`` within a tuple."""
+    """A value-by-value conditional table of ``dst`` given ``src``; ``via`` and ``bounds`` (of the difference) as for :class:`ShiftEdge`."""
 
     id: str
     src: str
     dst: str
+    via: tuple[str, ...] | None = None
+    bounds: tuple[int, int] | None = None
 
 
 @dataclass(frozen=True)
@@ -49,6 +51,11 @@ class Template:
         self.names.update({v: i for i, v in enumerate(self.variables)})
         self.validate()
 
+    @property
+    def components(self) -> tuple[ShiftEdge | CpdEdge, ...]:
+        """The edges that messages travel along; a message's ``edge`` is a place in it."""
+        return (*self.edges, *self.tables)
+
     def validate(self) -> None:
         if len(set(self.variables)) != len(self.variables) or not self.variables:
             raise ValueError("variables must be named once each")

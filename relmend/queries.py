@@ -16,6 +16,7 @@ from relmend.operators import alter, engine, first_round, linear, measures, mode
 from relmend.operators.rounds import Rules
 from relmend.operators.simulate import Population, simulate_population
 from relmend.plans.graph import build_variables, check_links, links_from_roles
+from relmend.plans.template import CpdEdge, Template
 from relmend.scratch import keep
 from relmend.sources import carriers
 from relmend.sources.tables import read_table
@@ -270,6 +271,30 @@ def pooling_variants(spark: SparkSession, folder: str) -> DataFrame:
     return out
 
 
+def value_tables_vs_shift(spark: SparkSession, folder: str) -> DataFrame:
+    """Error on cleared data when the end follows the begin by differences, and by a table of the known pairs; ancestors by differences in both."""
+    a, entity, truth = altered(spark, folder, 0.0)
+    entity = keep(entity, "entity")
+    age, gen = a.template.edges
+    table = Template(a.template.variables, (gen,), tables=(CpdEdge("age_table", age.src, age.dst, age.via, age.bounds),))
+    out = None
+    for name, template in (("shift", a.template), ("table", table)):
+        e = measures.error(engine.run(template, entity, a.kin, max_rounds=6).variables, truth).withColumn("component", F.lit(name))
+        out = e if out is None else out.unionByName(e)
+    return out
+
+
+def missing_policies(spark: SparkSession, folder: str) -> DataFrame:
+    """Error of the linear rounds when a missing regressor picks a smaller regression, is waited for, or is given its average."""
+    grid = carriers.meters(spark, folder)
+    out = None
+    for policy in ("submodel", "wait", "mean"):
+        result, _, truth = _sensor(spark, grid, policy=policy)
+        e = measures.error(linear.long_values(result), truth).withColumn("policy", F.lit(policy))
+        out = e if out is None else out.unionByName(e)
+    return out
+
+
 def level_sweep(spark: SparkSession, folder: str, levels=((0.1, 0.0), (THIRD, 0.0), (THIRD, 0.15), (0.5, 0.25))) -> DataFrame:
     """Error by level of missing and corrupt values."""
     out = None
@@ -293,7 +318,7 @@ def trusted_protocol(spark: SparkSession, folder: str) -> DataFrame:
     return measures.error(engine.run(a.template, again, a.kin).variables, truth)
 
 
-def _sensor(spark: SparkSession, grid: carriers.Grid, corrupt: float = 0.0, cleared: float = THIRD, rounds: int = 6):
+def _sensor(spark: SparkSession, grid: carriers.Grid, corrupt: float = 0.0, cleared: float = THIRD, rounds: int = 6, **rules):
     key, names = "nid", ("a1", "a2")
     grid = carriers.Grid(keep(grid.reading.select(key, *names), "reading"), keep(grid.links, "links"), grid.template)
     domain = grid.reading.agg(F.max("a1"), F.max("a2")).first()
@@ -302,7 +327,7 @@ def _sensor(spark: SparkSession, grid: carriers.Grid, corrupt: float = 0.0, clea
     wrong = {a: F.when(hit & F.col(a).isNotNull(), uhash(F.col(key), s) / PRIME * top).otherwise(F.col(a)) for a, s, top in zip(names, (101, 103), domain, strict=True)}
     entity = keep(gone.withColumn("corrupt", hit).withColumns(wrong), "readings")
     truth = alter.truth(grid.reading.select(key, *names), entity, key, names)
-    result = linear.run_linear(grid.template, entity, grid.links, max_rounds=rounds)
+    result = linear.run_linear(grid.template, entity, grid.links, max_rounds=rounds, **rules)
     imputed = linear.impute_mean(entity.select(key, *names), names)
     base = imputed.select(key, F.explode(F.array(*[F.struct(F.lit(a).alias("attr"), F.col(a).alias("mean")) for a in names])).alias("x")).select(key, "x.*").withColumn("sd", F.lit(0.0))
     return result, base, truth
@@ -523,6 +548,8 @@ QUERIES: dict[str, Query] = {
     "cleaning_ablation": cleaning_ablation,
     "pooling_variants": pooling_variants,
     "level_sweep": level_sweep,
+    "value_tables_vs_shift": value_tables_vs_shift,
+    "missing_policies": missing_policies,
     "trusted_protocol": trusted_protocol,
     "exact_posteriors": exact_posteriors,
     "exact_raw_posteriors": partial(exact_posteriors, kind="raw"),
