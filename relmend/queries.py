@@ -285,11 +285,15 @@ def value_tables_vs_shift(spark: SparkSession, folder: str) -> DataFrame:
 
 
 def missing_policies(spark: SparkSession, folder: str) -> DataFrame:
-    """Error of the linear rounds when a missing regressor picks a smaller regression, is waited for, or is given its average."""
+    """Error of the linear rounds when a missing regressor picks a smaller regression, is waited for, or is given its average.
+
+    Own attributes are not worked out without the target first: that alone fills nearly every gap. Whole readings are
+    missing, so what waits for its own tuple is never filled.
+    """
     grid = carriers.meters(spark, folder)
     out = None
     for policy in ("submodel", "wait", "mean"):
-        result, _, truth = _sensor(spark, grid, policy=policy)
+        result, _, truth = _sensor(spark, grid, policy=policy, feedback=False)
         e = measures.error(linear.long_values(result), truth).withColumn("policy", F.lit(policy))
         out = e if out is None else out.unionByName(e)
     return out
