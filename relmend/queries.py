@@ -362,7 +362,7 @@ def linear_coefficients(spark: SparkSession, folder: str) -> DataFrame:
     g = carriers.meters(spark, folder)
     fitted = models_of(g)
     rows = [(t, term, float(c), m[terms].sd, m[terms].r2) for t, m in fitted.items() for terms in [max(m, key=len)] for term, c in zip(("one", *terms), m[terms].coefficients, strict=True)]
-    return spark.createDataFrame(rows, "target string, term string, coef double, sd double, r2 double")
+    return _r(spark.createDataFrame(rows, "target string, term string, coef double, sd double, r2 double"), coef=4, sd=4, r2=6)
 
 
 def models_of(grid: carriers.Grid) -> dict:
@@ -378,7 +378,7 @@ def linear_moments(spark: SparkSession, folder: str) -> DataFrame:
 
 def linear_predictions(spark: SparkSession, folder: str) -> DataFrame:
     result, _, _ = _sensor(spark, carriers.meters(spark, folder), rounds=1)
-    return linear.long_values(result).select("nid", "attr", "mean", "sd", "suspect")
+    return _r(linear.long_values(result).select("nid", "attr", "mean", "sd", "suspect"), mean=3, sd=4)
 
 
 def mean_imputer(spark: SparkSession, folder: str) -> DataFrame:
@@ -487,7 +487,7 @@ def role_models(spark: SparkSession, folder: str) -> DataFrame:
 
 def link_suggestions(spark: SparkSession, folder: str) -> DataFrame:
     a = carriers.activity(spark, folder)
-    return models.suggest_edges(a.entity, ("eid", "born", "died"))
+    return _r(models.suggest_edges(a.entity, ("eid", "born", "died")), corr=6, entropy=6)
 
 
 QUERIES: dict[str, Query] = {

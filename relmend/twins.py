@@ -2,7 +2,10 @@
 
 from __future__ import annotations
 
+import itertools
+
 from relmend.functions.keys import PRIME, uhash_sql
+from relmend.functions.pdf import Z99
 from relmend.sources.carriers import SLOTS
 
 THIRD = 1 / 3
@@ -66,6 +69,49 @@ near AS (SELECT a.nid AS src_nid, b.nid AS dst_nid FROM reading a JOIN reading b
 nb AS (SELECT r.nid, avg(s.a1) AS nbr_a1, avg(s.a2) AS nbr_a2, count(s.nid) AS k FROM reading r LEFT JOIN near ON near.dst_nid = r.nid LEFT JOIN reading s ON s.nid = near.src_nid GROUP BY r.nid)"""
 
 
+def sensor(cleared: float = 0.0) -> str:
+    """Readings with a share cleared, their neighbours' averages, and the covariances of the rows where all four are known."""
+    gone = f"{uhash_sql('nid', 11)} < {cleared * PRIME!r}"
+    cov = ", ".join(f"covar_pop({a}, {b}) AS c_{a}_{b}" for a, b in itertools.combinations_with_replacement(SENSED, 2))
+    return f"""part AS (SELECT nid, CASE WHEN {gone} THEN NULL ELSE a1 END AS a1, CASE WHEN {gone} THEN NULL ELSE a2 END AS a2 FROM reading),
+about AS (SELECT r.nid, any_value(r.a1) AS a1, any_value(r.a2) AS a2, avg(s.a1) AS n1, avg(s.a2) AS n2 FROM part r LEFT JOIN near ON near.dst_nid = r.nid LEFT JOIN part s ON s.nid = near.src_nid GROUP BY r.nid),
+cv AS (SELECT count(*) AS n, {", ".join(f"avg({a}) AS m_{a}" for a in SENSED)}, {cov} FROM about WHERE a1 IS NOT NULL AND a2 IS NOT NULL AND n1 IS NOT NULL AND n2 IS NOT NULL)"""
+
+
+SENSED = ("a1", "a2", "n1", "n2")
+
+
+def _cov(a: str, b: str) -> str:
+    return "c_" + "_".join(sorted((a, b), key=SENSED.index))
+
+
+def _det(rows: list[list[str]]) -> str:
+    if len(rows) == 1:
+        return rows[0][0]
+    minors = ([r[:j] + r[j + 1 :] for r in rows[1:]] for j in range(len(rows)))
+    return "(" + " ".join(f"{'-' if j % 2 else '+'} {rows[0][j]} * {_det(m)}" for j, m in enumerate(minors)) + ")"
+
+
+def regression(name: str, y: str, terms: tuple[str, ...]) -> str:
+    """One row: b_one, b_<term>.., sd and r2 of the regression of ``y``, by determinants of the covariances."""
+    c = [[_cov(a, b) for b in terms] for a in terms]
+    swapped = lambda k: [[_cov(a, y) if j == k else v for j, v in enumerate(r)] for a, r in zip(terms, c, strict=True)]
+    slopes = ", ".join(f"{_det(swapped(k))} / {_det(c)} AS b_{t}" for k, t in enumerate(terms))
+    left = f"greatest(0, {_cov(y, y)} - {' - '.join(f'b_{t} * {_cov(t, y)}' for t in terms)})"
+    return f"""{name} AS (SELECT m_{y} - {" - ".join(f"b_{t} * m_{t}" for t in terms)} AS b_one, {", ".join(f"b_{t}" for t in terms)}, sqrt({left} * n / greatest(1, n - {len(terms) + 1})) AS sd, 1 - {left} / {_cov(y, y)} AS r2 FROM (SELECT *, {slopes} FROM cv))"""
+
+
+def fitted(name: str, values: dict[str, str]) -> str:
+    return f"({name}.b_one + " + " + ".join(f"{name}.b_{t} * {v}" for t, v in values.items()) + ")"
+
+
+def predicted(y: str, other: str) -> str:
+    """(nid, attr, known, pm, ps) of the first round: all regressors where neighbours are known, a cleared partner worked out from them; else the partner alone."""
+    around = {"n1": "n1", "n2": "n2"}
+    whole, alone = fitted(f"f_{y}", {other: f"coalesce({other}, {fitted(f'g_{other}', around)})", **around}), fitted(f"h_{y}", {other: other})
+    return f"SELECT nid, '{y}' AS attr, {y} AS known, CASE WHEN n1 IS NOT NULL THEN {whole} ELSE {alone} END AS pm, CASE WHEN n1 IS NOT NULL THEN f_{y}.sd WHEN {other} IS NOT NULL THEN h_{y}.sd END AS ps FROM about, f_{y}, g_{other}, h_{y}"
+
+
 def over(*parts: str, select: str, recursive: bool = False) -> str:
     return f"WITH {'RECURSIVE ' * recursive}" + ",\n".join(parts) + "\n" + select
 
@@ -112,6 +158,14 @@ SQL: dict[str, str] = {
     "neighbor_average": over(METERS, select="SELECT nid, round(nbr_a1, 6) AS nbr_a1, round(nbr_a2, 6) AS nbr_a2, k FROM nb"),
     "linear_moments": over(METERS, "t AS (SELECT r.a1 AS y, r.a2 AS own_a2, nbr_a1, nbr_a2 FROM reading r JOIN nb USING (nid) WHERE nbr_a1 IS NOT NULL)",
         select="SELECT CAST(count(*) AS DOUBLE) AS n, round(sum(y), 2) AS sum_y, round(sum(y * y), 2) AS sum_yy, round(sum(own_a2 * y), 2) AS sum_own_y, round(sum(nbr_a1 * y), 2) AS sum_nbr1_y, round(sum(nbr_a2 * y), 2) AS sum_nbr2_y FROM t"),
+    "linear_coefficients": over(METERS, sensor(), regression("f_a1", "a1", ("a2", "n1", "n2")), regression("f_a2", "a2", ("a1", "n1", "n2")),
+        select=" UNION ALL ".join(f"SELECT '{y}' AS target, '{label}' AS term, round(b_{t}, 4) AS coef, round(sd, 4) AS sd, round(r2, 6) AS r2 FROM f_{y}" for y, o in (("a1", "a2"), ("a2", "a1")) for label, t in (("one", "one"), (f"own_{o}", o), ("nbr_a1", "n1"), ("nbr_a2", "n2")))),
+    "linear_predictions": over(METERS, sensor(THIRD), *(regression(f"{kind}_{y}", y, terms) for y, o in (("a1", "a2"), ("a2", "a1")) for kind, terms in (("f", (o, "n1", "n2")), ("g", ("n1", "n2")), ("h", (o,)))),
+        "pr AS (" + " UNION ALL ".join((predicted("a1", "a2"), predicted("a2", "a1"))) + ")", f"fl AS (SELECT *, coalesce(abs(known - pm) > {Z99!r} * ps, false) AS suspect FROM pr)",
+        select="SELECT nid, attr, round(CASE WHEN known IS NULL OR suspect THEN pm ELSE known END, 3) AS mean, round(CASE WHEN known IS NULL OR suspect THEN ps ELSE 0 END, 4) AS sd, suspect FROM fl"),
+    "link_suggestions": over(LINEAGE, select=" UNION ALL ".join(f"SELECT '{a}' AS a, '{b}' AS b, (SELECT round(corr({a}, {b}), 6) FROM clean WHERE {a} IS NOT NULL AND {b} IS NOT NULL) AS corr, round(sum(-p * log2(p)), 6) AS entropy, count(*) AS bins FROM (SELECT count(*) / sum(count(*)) OVER () AS p FROM clean WHERE {a} IS NOT NULL AND {b} IS NOT NULL GROUP BY {b} - {a})" for a, b in (("eid", "born"), ("eid", "died"), ("born", "died")))),
+    "sensor_preclean": over(METERS, f"u AS (SELECT *, {uhash_sql('nid', 31)} AS u FROM reading)", f"b AS (SELECT nid, u < {0.18 * PRIME!r} AS planted, CASE WHEN u < {0.18 * PRIME!r} AND u % 2 = 0 THEN 1e6 ELSE a1 END AS a1, CASE WHEN u < {0.18 * PRIME!r} AND u % 2 <> 0 THEN -4.0 ELSE a2 END AS a2 FROM u)",
+        select="SELECT planted, count(*) AS n, count(*) FILTER (NOT (a1 BETWEEN 0 AND 1e5 AND a2 BETWEEN 0 AND 1e7)) AS nulled FROM b GROUP BY planted"),
     "mean_imputer": over(METERS, f"x AS (SELECT 'a1' AS attr, a1 AS v, {uhash_sql('nid', 11)} < {THIRD * PRIME!r} AS gone FROM reading UNION ALL SELECT 'a2', a2, {uhash_sql('nid', 11)} < {THIRD * PRIME!r} FROM reading)", "m AS (SELECT attr, avg(v) AS mean FROM x WHERE NOT gone GROUP BY attr)",
         select="SELECT attr, round(any_value(mean), 4) AS mean, round(avg(abs(v - mean)), 4) AS mae FROM x JOIN m USING (attr) WHERE gone GROUP BY attr"),
     "mae_report": over(*BROKEN, *ROUND, select="SELECT attr, round(avg(abs(mean - actual)), 4) AS mae, round(avg(sd), 4) AS sd, count(*) AS n FROM tr JOIN held USING (nid, attr) WHERE action = 'cleared' AND mean IS NOT NULL GROUP BY ROLLUP (attr)"),

@@ -23,7 +23,7 @@ def _plain(value):
     return str(value)
 
 
-@pytest.mark.parametrize("name", ["missing_profile", "parent_age_by_role", "explicit_links", "link_check", "shrunk_cpd", "interval_trim", "detection_confusion", "corrupt_levels", "preclean_dedup", "neighbor_average", "blanket_components", "hist_vs_normal"])
+@pytest.mark.parametrize("name", ["missing_profile", "parent_age_by_role", "explicit_links", "link_check", "shrunk_cpd", "interval_trim", "detection_confusion", "corrupt_levels", "preclean_dedup", "neighbor_average", "blanket_components", "hist_vs_normal", "linear_coefficients", "linear_predictions", "link_suggestions", "sensor_preclean"])
 def test_queries_match_their_sql(spark, sf, name):
     con = duckdb.connect()
     for t in TABLES:
